@@ -1,0 +1,31 @@
+from collections import Counter
+
+from gridjoin import _tokenizer_assets as P
+from brute import components, frequent, repeats, simhash, verdict, without_frequent
+from tokenizers import Tokenizer
+
+SMALL = "/root/testdata/sf0.001"
+
+
+def test_pipeline_equals_brute_force(spark):
+    import corpus_pipeline
+
+    docs = [(r.doc_id, r.text, r.source) for r in spark.read.parquet(f"{SMALL}/documents.parquet").collect()]
+    bad = frequent([(h, t) for _, t, h in docs])
+    docs = [(i, without_frequent(h, t, bad)) for i, t, h in docs if verdict(h, t, bad)]
+    group = components([(i, simhash(t)) for i, t in docs])
+    docs = [(i, t) for i, t in docs if group[simhash(t)] == i]
+    left = []
+    for (i, t), runs in zip(docs, repeats([t for _, t in docs])):
+        b, ends = t.encode(), [0, *(y for _, y in runs)]
+        left.append((i, b"".join(b[x:y] for x, y in zip(ends, [*(x for x, _ in runs), len(b)])).decode("utf-8", "ignore")))
+    tok = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
+    want = {i: len(tok.encode(t, add_special_tokens=False).ids) + 1 for i, t in left}
+    got = Counter()
+    rows = corpus_pipeline.run(spark, SMALL).collect()
+    for r in rows:
+        got[r.doc_id] += r.length
+    assert got == want
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["quality_rules", "simhash_near_dedup", "suffix_array_dedup", "best_fit_packing"]
+    df = spark.read.parquet(f"{SMALL}/documents.parquet")
+    assert all(stage(spark, df, SMALL).columns == df.columns for _, stage in corpus_pipeline.STAGES[:-1])
