@@ -7,6 +7,8 @@ import os
 os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
 
 import json
+import sys
+from array import array
 
 import numpy as np
 from tokenizers import Tokenizer
@@ -33,7 +35,10 @@ class PieceEncoder:
         self.special = [t["content"] for t in spec.get("added_tokens", [])]
         self.dtype = np.dtype("<u2" if max([*self.tokenizer.get_vocab(True).values(), 0]) < 1 << 16 else "<u4")
         feed = self.tokenizer.encode("\n", add_special_tokens=False).ids
-        self.feed, self.cuttable = feed[0] if feed else -1, self.cuttable and len(feed) == 1
+        self.feed, self.cuttable = feed[0] if feed else -1, self.cuttable and len(feed) == 1 and sys.byteorder == "little"
+        shown = [*range(33, 127), *range(161, 173), *range(174, 256)]  # fixed values: bytes that a byte-level file writes as themselves
+        hidden = [b for b in range(256) if b not in shown]
+        self.chars = {b: 256 + k for k, b in enumerate(hidden)}
         self.cache = self._start()
 
     def _start(self) -> dict[str, bytes]:
@@ -57,6 +62,13 @@ class PieceEncoder:
             out += [raw[a:b] for a, b in zip(starts, [*(ends * w).tolist(), len(raw)])]
         return out
 
+    def _ask_words(self, words: list[str]) -> list[bytes]:
+        """Words of letters with at most one blank before them are one match each: the library's model takes their bytes directly."""
+        model, kind, chars = self.tokenizer.model.tokenize, self.dtype.char, self.chars
+        blank = chr(chars[32])
+        shown = [w.replace(" ", blank) if w.isascii() else w.encode().decode("latin-1").translate(chars) for w in words]
+        return [array(kind, [t.id for t in model(w)]).tobytes() for w in shown]
+
     def _cut(self, text: str) -> list[str] | None:
         return pieces(text) if self.cuttable and not any(s in text for s in self.special) else None
 
@@ -68,7 +80,9 @@ class PieceEncoder:
             new = list(set().union(*(c for c in cuts if c)).difference(cache))
             tails = [p for p in new if p[-1] in ".," and len(p) > 1 and p[1:-1].isalpha() and (p[0] == " " or p[0].isalpha())]
             heads = set(new).difference(tails).union(p[:-1] for p in tails).difference(cache).union(".,").difference(cache)
-            heads = list(heads)
+            words = [p for p in heads if (p[1:] if p[0] == " " else p).isalpha()]
+            cache.update(zip(words, self._ask_words(words)))
+            heads = list(heads.difference(words))
             cache.update(zip(heads, self._ask_pieces(heads)))
             for p in tails:
                 cache[p] = cache[p[:-1]] + cache[p[-1]]
