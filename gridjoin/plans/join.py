@@ -11,6 +11,8 @@ from gridjoin.operators.ordered_units import ordered_units
 from gridjoin.operators.points import dims_of, take_dims, weighted
 from gridjoin.plans.planner import choose_strategy, dimension_order, prefix_length, profile
 
+#: Bytes of points up to which the probing side is dealt out anew before a join; larger sets come in enough parts.
+SPREAD_BYTES = 8 << 20
 HOW = ("inner", "left_semi", "left_anti", "left_outer", "full_outer")
 
 
@@ -29,6 +31,9 @@ def _pairs(left: DataFrame, right: DataFrame | None, eps: float, strategy: str,
             left, right = take_dims(left, order), None if right is None else take_dims(right, order)
         if strategy == "auto":
             strategy = choose_strategy(p, q, eps)
+        if p.bytes <= SPREAD_BYTES:  # it will be joined with a broadcast: let all cores take part, however few files it comes from
+            cores = left.sparkSession.sparkContext.defaultParallelism
+            left = left.repartition(2 * cores, "id")
         options = {**options, "prefix": options.get("prefix") if isinstance(options.get("prefix"), int) else prefix_length(p)}
     if strategy == "ordered_units":
         if on:

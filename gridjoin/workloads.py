@@ -13,7 +13,7 @@ from gridjoin.operators.grid import classify_dimensions, first_difference, range
 from gridjoin.operators.order import assign_units, unit_catalog, unit_pairs
 from gridjoin.operators.points import as_points
 from gridjoin.plans.join import similarity_join, similarity_self_join
-from gridjoin.runtime import load_table
+from gridjoin.runtime import load_table, settle
 
 #: The letters whose shares make a document's 16 coordinates.
 LETTERS = "etaoinshrdlucmfw"
@@ -56,7 +56,8 @@ def letters(df: DataFrame, id_col: str, text_col: str, *more: str) -> DataFrame:
 
 
 def docs16(spark, sf) -> DataFrame:
-    return letters(load_table(spark, sf, "documents"), "doc_id", "text")
+    """Written once: the joins read 16 numbers for each document, not its text."""
+    return settle(letters(load_table(spark, sf, "documents"), "doc_id", "text"), "letters")
 
 
 def _letters_sql(key: str, table: str) -> str:
