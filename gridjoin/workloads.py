@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin import measures
+from gridjoin import functions, measures
 from gridjoin.mining import density, hierarchy, neighbours, relations
 from gridjoin.operators.grid import classify_dimensions, first_difference, ranges_excluded, reach_bounds, runs_excluded, separation_rank, with_cells
 from gridjoin.operators.order import assign_units, unit_catalog, unit_pairs
@@ -326,6 +326,31 @@ def _register_sweeps() -> None:
     add("op_asof_events", lambda s, sf: measures.nearest_before(load_table(s, sf, "events")), "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS before_id FROM events")
     add("op_semi_dense_cells", lambda s, sf: with_cells(emb8(s, sf), 0.2).groupBy("c0", "c1").agg(F.count("*").alias("n")).where("n > 1"), f"WITH p AS ({_emb_sql(8)}), g AS (SELECT {_cells_sql(2, 0.2)} FROM p) SELECT c0, c1, count(*) AS n FROM g GROUP BY ALL HAVING count(*) > 1")
 
+    units = lambda s, sf: unit_catalog(assign_units(orders2(s, sf), 0.02, UNIT))
+
+    def unit_gaps(s, sf):
+        c = units(s, sf).select("unit_no", F.get("first", F.lit(0)).alias("f"), F.get("last", F.lit(0)).alias("t"))
+        before = c.select((F.col("unit_no") + 1).alias("unit_no"), F.col("t").alias("b"))
+        return c.join(before, "unit_no", "left").select("unit_no", (F.col("f") - F.col("b")).alias("gap"))
+
+    add("op_window_lag_unit_gap", unit_gaps, "WITH " + _units_sql(SETS["orders2"][1], 2, 0.02, UNIT) + " SELECT unit_no, first[1] - lag(last[1]) OVER (ORDER BY unit_no) AS gap FROM k")
+
+    def intervals(s, sf):
+        e = load_table(s, sf, "events").select("event_id", "user_id", "ts")
+        a, b = e.select("user_id", F.col("event_id").alias("id_a"), F.col("ts").alias("ta")), e.select("user_id", F.col("event_id").alias("id_b"), F.col("ts").alias("tb"))
+        near = (F.col("tb") >= F.col("ta")) & (F.col("tb") <= F.col("ta") + F.expr("interval 1 hour")) & (F.col("id_a") != F.col("id_b"))
+        return a.join(b, "user_id").where(near).select("id_a", "id_b")
+
+    add("op_interval_events", intervals, "SELECT a.event_id AS id_a, b.event_id AS id_b FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts >= a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR AND a.event_id <> b.event_id")
+
+    def neighbour_rows(s, sf):
+        functions.register(s)
+        with_cells(emb8(s, sf), 0.2).select("id", "cell").createOrReplaceTempView("gridjoin_cells")
+        return s.sql("SELECT id, n.cell[0] AS n0, n.cell[1] AS n1 FROM gridjoin_cells, LATERAL explode_neighbour_cells(cell, 2) n")
+
+    add("op_udtf_neighbour_cells", neighbour_rows, f"WITH p AS ({_emb_sql(8)}), g AS (SELECT id, {_cells_sql(2, 0.2)} FROM p) SELECT id, c0 + i - 1 AS n0, c1 + j - 1 AS n1 FROM g, range(3) a(i), range(3) b(j)")
+    add("op_json_props_coordinate", lambda s, sf: load_table(s, sf, "events").select("event_id", F.floor(F.get_json_object("props", "$.k").cast("double") / 5.0).cast("bigint").alias("cell")), "SELECT event_id, floor((props::JSON ->> '$.k')::DOUBLE / 5.0::DOUBLE)::BIGINT AS cell FROM events")
+
 
 _register_joins()
 _register_order()
