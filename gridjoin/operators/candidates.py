@@ -144,12 +144,8 @@ def box_gap(d: int) -> Column:
     return sum((g * g for g in gaps[1:]), gaps[0] * gaps[0])
 
 
-def box_limit(d: int, eps: float, metric: str) -> float:
-    return eps * eps * (1 + 1e-12)  # l1 and linf distances bound every gap by eps, so boxes are tested per dimension below for linf
-
-
-def near_boxes(a: DataFrame, b: DataFrame, d: int, eps: float, same: bool, keys: list[str], parents: list[str] = ()) -> DataFrame:
-    """Pairs of nodes whose boxes come within eps; an equi join on parents where there are any."""
+def near_boxes(a: DataFrame, b: DataFrame, d: int, eps: float, same: bool, keys: list[str]) -> DataFrame:
+    """Pairs of nodes of the top level whose boxes come within eps in every dimension; these are few."""
     x, y = sided(a, "a"), sided(b, "b")
     cond = F.lit(True)
     for i in range(d):
