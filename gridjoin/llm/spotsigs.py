@@ -81,11 +81,9 @@ def similar_sets(sets: DataFrame, threshold: float = 0.8) -> DataFrame:
     distinct = settle(sets.dropDuplicates(["fingerprint"]).select("fingerprint", "signatures"), "sets")
     tokens = distinct.select("fingerprint", F.size("signatures").alias("n"), F.explode("signatures").alias("s"))
     rarity = tokens.groupBy("s").agg(F.count("*").alias("df"))
-    need = F.col("n") - F.ceil(F.lit(threshold) * F.col("n")) + 1
     ranked = tokens.join(rarity, "s").groupBy("fingerprint", "n").agg(F.sort_array(F.collect_list(F.struct("df", "s"))).alias("x"))
     band = F.floor(F.log(F.col("n").cast("double")) / F.lit(-np.log(threshold)))
-    told = ranked.select("fingerprint", "n", band.alias("band"), F.explode(F.expr("slice(x, 1, int({}))".format(f"n - ceil({threshold}D * n) + 1"))).alias("t")).select("fingerprint", "n", "band", F.col("t.s").alias("s"))
-    del need
+    told = ranked.select("fingerprint", "n", band.alias("band"), F.explode(F.expr(f"slice(x, 1, int(n - ceil({threshold}D * n) + 1))")).alias("t")).select("fingerprint", "n", "band", F.col("t.s").alias("s"))
     other = told.select(F.col("fingerprint").alias("fingerprint_b"), F.col("n").alias("m"), F.explode(F.array("band", F.col("band") + 1)).alias("band"), "s")
     pairs = told.join(other, ["band", "s"]).where((F.col("m") <= F.col("n")) & (F.col("m") >= threshold * F.col("n")) & (F.col("fingerprint") != F.col("fingerprint_b")))
     pairs = pairs.select(F.least("fingerprint", "fingerprint_b").alias("fingerprint_a"), F.greatest("fingerprint", "fingerprint_b").alias("fingerprint_b")).distinct()
