@@ -8,7 +8,7 @@ from gridjoin import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from gridjoin.llm import bpe, html, licenses, packing, quality, sharding, simhash, spotsigs, suffix_dedup, token_files
+from gridjoin.llm import bpe, html, licenses, packing, quality, sharding, simhash, spotsigs, sql, suffix_dedup, token_files
 from gridjoin.runtime import load_table, shared_path
 
 
@@ -61,4 +61,4 @@ def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return {"op7_license_rules": sql.licenses(), "op8_line_frequency_rules": sql.quality_rules(), "op9_suffix_array_dedup": sql.repeated_strings()}
