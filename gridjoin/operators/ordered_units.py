@@ -15,7 +15,7 @@ from gridjoin.operators.runs import Run, RunJoin
 SCHEMA = "id_a bigint, id_b bigint, dist double"
 
 
-def ordered_units(left: DataFrame, right: DataFrame | None, eps: float, metric: str = "l2", unit_rows: int = 2048, buffer_units: int = 4, leaf_capacity: int = 64, exclusion: str = "fixed+spread", partitions: int = 8, **_) -> DataFrame:
+def ordered_units(left: DataFrame, right: DataFrame | None, eps: float, metric: str = "l2", unit_rows: int = 2048, buffer_units: int = 8, leaf_capacity: int = 16, exclusion: str = "fixed+spread", partitions: int = 8, **_) -> DataFrame:
     """(id_a, id_b, dist). Units are built once and written; the pair list stays a table.
 
     buffer_units - 1 units of the build side make a batch, which one task holds while it takes in the units that have to meet it: each of these is
@@ -29,31 +29,27 @@ def ordered_units(left: DataFrame, right: DataFrame | None, eps: float, metric:
     tight = "box" if exclusion == "fixed+spread" else exclusion
     pairs = unit_pairs(unit_catalog(a), tight, None if right is None else unit_catalog(b))
     pairs = pairs.withColumn("batch", F.expr(f"v div {max(1, buffer_units - 1)}"))
-    columns = ["id", "unit_no", "rank", *[f"x{i}" for i in range(d)], *[f"c{i}" for i in range(d)]]
+    columns = ["id", "unit_no", "rank", *[f"x{i}" for i in range(d)]]
     build = b.select(*[F.col(c).alias(c) for c in columns]).withColumn("batch", F.expr(f"unit_no div {max(1, buffer_units - 1)}"))
     links = pairs.groupBy("batch", "u").agg(F.collect_set("v").alias("vs"))
     probe = a.select(*columns).join(links, F.col("unit_no") == F.col("u")).drop("u")
     same_file = right is None
 
-    def runs(frame: pd.DataFrame) -> dict[int, Run]:
+    def run_of(frame: pd.DataFrame) -> tuple[Run, dict[int, tuple[int, int]]]:
+        """All units of a frame one after the other, and where each starts and ends."""
         frame = frame.sort_values("rank")
-        out = {}
-        for unit, f in frame.groupby("unit_no", sort=False):
-            x = f[[f"x{i}" for i in range(d)]].to_numpy(np.float64)
-            out[unit] = Run(f["id"].to_numpy(), x, f[[f"c{i}" for i in range(d)]].to_numpy(np.int64))
-        return out
+        units = frame["unit_no"].to_numpy()
+        edges = np.flatnonzero(np.r_[True, units[1:] != units[:-1], True])
+        x = np.ascontiguousarray(frame[[f"x{i}" for i in range(d)]].to_numpy(np.float64))
+        return Run(frame["id"].to_numpy(), x, np.floor(x / eps).astype(np.int64)), {int(units[s]): (int(s), int(e)) for s, e in zip(edges, edges[1:])}
 
     def meet(probes: pd.DataFrame, builds: pd.DataFrame) -> pd.DataFrame:
         found = []
         if len(probes) and len(builds):
-            held, kernel = runs(builds), RunJoin(eps, leaf_capacity, exclusion, metric)
             wanted = probes.drop_duplicates("unit_no").set_index("unit_no")["vs"]
-            for u, run in runs(probes).items():
-                for v in wanted[u]:
-                    if same_file and u == v:
-                        found += kernel.join(run)
-                    else:
-                        found += kernel.join(run, held[v])
+            (mine, at), (held, to) = run_of(probes), run_of(builds)
+            block = np.array([(*span, *to[v], int(same_file and u == v)) for u, span in at.items() for v in wanted[u]], np.int64)
+            found = list(RunJoin(eps, leaf_capacity, exclusion, metric).join_all(mine, held, block))
         columns = [np.concatenate(c) for c in zip(*found)] if found else [np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0)]
         if same_file:
             columns[:2] = np.minimum(*columns[:2]), np.maximum(*columns[:2])

@@ -6,6 +6,11 @@ from dataclasses import dataclass, field
 
 import numpy as np
 
+#: Pairs of runs that are looked at together, and pairs of points (unless one leaf has more).
+BLOCK, POINT_PAIRS = 8192, 1 << 17
+#: Dimensions, the first in separation order, that are added up for all pairs of a leaf before any is left out.
+EARLY = 3
+
 
 def spread_of(first: np.ndarray, last: np.ndarray) -> int:
     differ = np.flatnonzero(first != last)
@@ -33,83 +38,144 @@ class Run:
 
 @dataclass
 class RunJoin:
-    """Joins runs with an explicit stack, whose depth grows with the logarithm of a run's length.
-
-    leaf_capacity: two runs that both are this short are compared point by point. exclusion: "fixed" looks at dimensions fixed in both
-    runs, "fixed+spread" at the first spread one too. Counters are kept in `counts`; with count_steps also
-    the coordinates that a staged distance adds, in natural and in separation order.
+    """Joins runs by halving pairs of them, many pairs at a time.
+
+    Pairs of runs are rows (start and end in a, start and end in b, the same run?) of a block. A block is tested for exclusion as
+    a whole, its leaves are compared, and the halves of the rest go back on the stack in blocks, the last first, so
+    what is held grows with the logarithm of a run's length. leaf_capacity: two runs that both are this
+    short are compared point by point. exclusion: "fixed" looks at dimensions fixed in both runs, "fixed+spread" at the first spread
+    one too. Counters are kept in `counts`; with count_steps also the coordinates that a staged distance adds, in
+    natural and in separation order.
     """
 
     eps: float
-    leaf_capacity: int = 64
+    leaf_capacity: int = 16
     exclusion: str = "fixed+spread"
     metric: str = "l2"
     count_steps: bool = False
     counts: dict = field(default_factory=lambda: dict.fromkeys(("visited", "excluded", "leaves", "distances", "steps_natural", "steps_ranked", "depth"), 0))
 
-    def excluded(self, a: Run, i: int, j: int, b: Run, k: int, m: int) -> bool:
-        fa, la, fb, lb = a.cells[i], a.cells[j - 1], b.cells[k], b.cells[m - 1]
-        sa, sb = spread_of(fa, la), spread_of(fb, lb)
-        upto = min(sa, sb)
-        if (np.abs(fa[:upto] - fb[:upto]) >= 2).any():
-            return True
-        if self.exclusion == "fixed+spread" and upto < len(fa):
-            return bool(fa[upto] - lb[upto] >= 2 or fb[upto] - la[upto] >= 2)
-        return False
-
-    def leaf(self, a: Run, i: int, j: int, b: Run, k: int, m: int, same: bool):
-        self.counts["leaves"] += 1
-        gap = a.x[i:j, None, :] - b.x[None, k:m, :]
-        part = gap * gap if self.metric == "l2" else np.abs(gap)
-        if same:
-            rows, columns = np.triu_indices(j - i, 1)
-        else:
-            rows, columns = np.divmod(np.arange((j - i) * (m - k)), m - k)
-        self.counts["distances"] += len(rows)
-        part = part[rows, columns]
+    def _ends(self, a: Run, b: Run, block: np.ndarray):
+        """First and last cells of both runs of each row, and their numbers of leading dimensions in which they agree."""
+        fa, la, fb, lb = a.cells[block[:, 0]], a.cells[block[:, 1] - 1], b.cells[block[:, 2]], b.cells[block[:, 3] - 1]
+        spreads = [np.where(differ.any(axis=1), differ.argmax(axis=1), fa.shape[1]) for differ in (fa != la, fb != lb)]
+        return fa, la, fb, lb, *spreads
+
+    def excluded(self, a: Run, b: Run, block: np.ndarray) -> np.ndarray:
+        fa, la, fb, lb, sa, sb = self._ends(a, b, block)
+        upto, d = np.minimum(sa, sb), fa.shape[1]
+        out = ((np.abs(fa - fb) >= 2) & (np.arange(d) < upto[:, None])).any(axis=1)
+        if self.exclusion == "fixed+spread":
+            rows, at = np.arange(len(block)), np.minimum(upto, d - 1)
+            out |= (upto < d) & ((fa[rows, at] - lb[rows, at] >= 2) | (fb[rows, at] - la[rows, at] >= 2))
+        return out
+
+    def _order(self, a: Run, b: Run, block: np.ndarray) -> np.ndarray:
+        """For each row, its dimensions in separation order, as rank_dims gives them."""
+        fa, _, fb, _, sa, sb = self._ends(a, b, block)
+        dims = np.arange(fa.shape[1])
+        fixed = dims < np.minimum(sa, sb)[:, None]
+        first_spread = (dims == sa[:, None]) | (dims == sb[:, None])
+        return np.argsort(np.where(fixed, np.where(fa == fb, 3, 0), np.where(first_spread, 2, 1)), axis=1, kind="stable")
+
+    def _term(self, a: Run, b: Run, rows: np.ndarray, columns: np.ndarray, dim: np.ndarray | int) -> np.ndarray:
+        d = a.x.shape[1]
+        gap = a.x.ravel()[rows * d + dim] - b.x.ravel()[columns * d + dim]
+        return gap * gap if self.metric == "l2" else np.abs(gap)
+
+    def _count_steps(self, a: Run, b: Run, block: np.ndarray, order: np.ndarray, limit: float) -> None:
+        nb = block[:, 3] - block[:, 2]
+        sizes = (block[:, 1] - block[:, 0]) * nb
+        leaf = np.repeat(np.arange(len(block)), sizes)
+        r, c = np.divmod(np.arange(len(leaf)) - np.repeat(np.cumsum(sizes) - sizes, sizes), nb[leaf])
+        live = (block[leaf, 4] == 0) | (r < c)
+        leaf, rows, columns = leaf[live], (block[leaf, 0] + r)[live], (block[leaf, 2] + c)[live]
+        d = order.shape[1]
+        part = np.stack([self._term(a, b, rows, columns, t) for t in range(d)], axis=1)
+        for name, p in (("steps_natural", part), ("steps_ranked", np.take_along_axis(part, order[leaf], axis=1))):
+            over = np.cumsum(p, axis=1) > limit
+            self.counts[name] += int(np.where(over.any(axis=1), over.argmax(axis=1) + 1, d).sum())
+
+    def _leaves(self, a: Run, b: Run, block: np.ndarray):
+        """Compares all points of each row by partial sums in separation order: the first EARLY dimensions for all pairs at once, the
+        others for those still within the limit."""
+        na, nb = block[:, 1] - block[:, 0], block[:, 3] - block[:, 2]
+        same, d = block[:, 4] == 1, a.x.shape[1]
+        self.counts["leaves"] += len(block)
+        self.counts["distances"] += int(np.where(same, na * (na - 1) // 2, na * nb).sum())
         limit = self.eps * self.eps if self.metric == "l2" else self.eps
-        if self.metric == "linf":
-            total = part.max(axis=1) if len(part) else np.zeros(0)
-        else:
-            total = np.zeros(len(part))
-            for t in range(part.shape[1]):
-                total += part[:, t]
+        slack = limit * (1 + 1e-12)
+        order, add = self._order(a, b, block), np.maximum if self.metric == "linf" else np.add
         if self.count_steps:
-            d = part.shape[1]
-            fa, la, fb, lb = a.cells[i], a.cells[j - 1], b.cells[k], b.cells[m - 1]
-            order = rank_dims(fa, spread_of(fa, la), fb, spread_of(fb, lb))
-            for name, p in (("steps_natural", part), ("steps_ranked", part[:, order])):
-                over = np.cumsum(p, axis=1) > limit
-                self.counts[name] += int(np.where(over.any(axis=1), over.argmax(axis=1) + 1, d).sum())
+            self._count_steps(a, b, block, order, limit)
+        across, down = np.arange(nb.max()), np.arange(na.max())
+        rows, columns = block[:, :1] + down, block[:, 2:3] + across
+        here, there = down < na[:, None], across < nb[:, None]
+        rows, columns = np.minimum(rows, len(a.ids) - 1), np.minimum(columns, len(b.ids) - 1)
+        partial = None
+        for t in range(min(d, EARLY)):
+            gap = a.x[rows, order[:, t : t + 1]][:, :, None] - b.x[columns, order[:, t : t + 1]][:, None, :]
+            term = np.multiply(gap, gap, out=gap) if self.metric == "l2" else np.abs(gap, out=gap)
+            partial = term if partial is None else add(partial, term, out=partial)
+        live = partial <= slack
+        live &= here[:, :, None] & there[:, None, :]
+        if same.any():
+            live[same] &= down[:, None] < across
+        leaf, r, c = np.nonzero(live)
+        rows, columns, partial = rows[leaf, r], columns[leaf, c], partial[live]
+        for t in range(EARLY, d):
+            partial = add(partial, self._term(a, b, rows, columns, order[leaf, t]))
+            near = np.flatnonzero(partial <= slack)
+            rows, columns, leaf, partial = rows[near], columns[near], leaf[near], partial[near]
+        total = np.zeros(len(rows))
+        for t in range(d):  # the outcome does not depend on the order of the dimensions
+            total = add(total, self._term(a, b, rows, columns, t))
         hit = np.flatnonzero(total <= limit)
-        return a.ids[i + rows[hit]], b.ids[k + columns[hit]], np.sqrt(total[hit]) if self.metric == "l2" else total[hit]
+        return a.ids[rows[hit]], b.ids[columns[hit]], np.sqrt(total[hit]) if self.metric == "l2" else total[hit]
+
+    def _halves(self, block: np.ndarray) -> np.ndarray:
+        cap = self.leaf_capacity
+        same = block[:, 4] == 1
+        i, j, k, m, _ = block[same].T
+        mid, other = (i + j) // 2, (k + m) // 2
+        zero, one = np.zeros_like(i), np.ones_like(i)
+        out = [np.stack(x, axis=1) for x in ((i, mid, k, other, one), (i, mid, other, m, zero), (mid, j, other, m, one))]
+        rest = block[~same]
+        for start, end in ((0, 1), (2, 3)):
+            wide = rest[:, end] - rest[:, start] > cap
+            low, high = rest[wide], rest[wide].copy()
+            low[:, end] = high[:, start] = (low[:, start] + low[:, end]) // 2
+            rest = np.concatenate([rest[~wide], low, high])
+        return np.concatenate([*out, rest])
 
     def join(self, a: Run, b: Run | None = None):
         """Yields (ids of a, ids of b, distances). Without b: each pair of different points of a once."""
-        same_file = b is None
-        b = a if same_file else b
-        if not len(a.ids) or not len(b.ids):
-            return
-        stack, cap = [(0, len(a.ids), 0, len(b.ids))], self.leaf_capacity
+        same = b is None
+        b = a if same else b
+        yield from self.join_all(a, b, np.array([[0, len(a.ids), 0, len(b.ids), int(same)]]))
+
+    def join_all(self, a: Run, b: Run, block: np.ndarray):
+        """The same for each row of a block; rows with a last 1 are a run with itself, and each runs over points sorted by cell."""
+        block = block[(block[:, 1] > block[:, 0]) & (block[:, 3] > block[:, 2])]
+        cap = self.leaf_capacity
+        stack = [block[p : p + BLOCK] for p in range(0, len(block), BLOCK)]
         while stack:
             self.counts["depth"] = max(self.counts["depth"], len(stack))
-            i, j, k, m = stack.pop()
-            self.counts["visited"] += 1
-            same = same_file and (i, j) == (k, m)
-            if not same and self.excluded(a, i, j, b, k, m):
-                self.counts["excluded"] += 1
-                continue
-            if j - i <= cap and m - k <= cap:
-                found = self.leaf(a, i, j, b, k, m, same)
+            block = stack.pop()
+            self.counts["visited"] += len(block)
+            out = (block[:, 4] == 0) & self.excluded(a, b, block)
+            self.counts["excluded"] += int(out.sum())
+            block = block[~out]
+            short = (block[:, 1] - block[:, 0] <= cap) & (block[:, 3] - block[:, 2] <= cap)
+            leaves = block[short]
+            widest = int((leaves[:, 1:4:2] - leaves[:, 0:4:2]).max(initial=1))
+            rows = max(1, POINT_PAIRS // (widest * widest))
+            for p in range(0, len(leaves), rows):
+                found = self._leaves(a, b, leaves[p : p + rows])
                 if len(found[0]):
                     yield found
-                continue
-            left = [(i, (i + j) // 2), ((i + j) // 2, j)] if j - i > cap else [(i, j)]
-            right = [(k, (k + m) // 2), ((k + m) // 2, m)] if m - k > cap else [(k, m)]
-            if same:
-                stack += [(*left[1], *left[1]), (*left[0], *left[1]), (*left[0], *left[0])]
-            else:
-                stack += [(*p, *q) for p in left for q in right]
+            halves = self._halves(block[~short])
+            stack += [halves[p : p + BLOCK] for p in range(0, len(halves), BLOCK)]
 
 
 def sorted_run(ids: np.ndarray, x: np.ndarray, eps: float) -> Run:
