@@ -15,13 +15,14 @@ from gridjoin.operators.runs import Run, RunJoin
 SCHEMA = "id_a bigint, id_b bigint, dist double"
 
 
-def ordered_units(left: DataFrame, right: DataFrame | None, eps: float, metric: str = "l2", unit_rows: int = 2048, buffer_units: int = 8, leaf_capacity: int = 16, exclusion: str = "fixed+spread", partitions: int = 8, **_) -> DataFrame:
+def ordered_units(left: DataFrame, right: DataFrame | None, eps: float, metric: str = "l2", unit_rows: int = 2048, buffer_units: int = 8, leaf_capacity: int = 16, exclusion: str = "fixed+spread", partitions: int | None = None, **_) -> DataFrame:
     """(id_a, id_b, dist). Units are built once and written; the pair list stays a table.
 
     buffer_units - 1 units of the build side make a batch, which one task holds while it takes in the units that have to meet it: each of these is
     shipped once for each batch, which is what the pinned-batch schedule loads. A group is a batch, so its memory is
-    bounded by buffer_units and the reach of its units, not by the data.
+    bounded by buffer_units and the reach of its units, not by the data. The sort has as many ranges as the session's shuffles have partitions.
     """
+    partitions = partitions or int(left.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     cuts = range_cuts(with_cells(left if right is None else left.unionByName(right), eps), partitions)
     d = dims_of(left)
     a = assign_units(left, eps, unit_rows, partitions, cuts)
