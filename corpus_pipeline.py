@@ -5,7 +5,7 @@ from __future__ import annotations
 from gridjoin import _tokenizer_assets
 from pyspark.sql import DataFrame, SparkSession
 
-from gridjoin.llm import packing, quality, simhash, suffix_dedup
+from gridjoin.llm import near_copies, packing, quality, suffix_dedup
 from gridjoin.runtime import load_table, settle, ship_package
 
 
@@ -16,9 +16,9 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies."""
+    """One document of each group of near copies, linked where 0.8 or more of their five-word shingles are shared."""
     ship_package(spark)
-    return simhash.keep_one(docs)
+    return near_copies.keep_one(docs)
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
