@@ -10,9 +10,9 @@ from gridjoin.runtime import load_table, settle, ship_package
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that the quality rules keep, without the lines that are too frequent on their host."""
+    """Documents that the quality rules keep, without the lines that are too frequent on their host; near copies count once."""
     ship_package(spark)
-    return quality.clean(docs)
+    return quality.clean(docs, copies_once=True)
 
 
 def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
