@@ -22,9 +22,9 @@ def simhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 
 def suffix_array_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without byte strings of 400 bytes and more that stand anywhere else; those left empty keep their row."""
+    """Documents without passages of over 50 words, or of 400 bytes and more, that stand anywhere else; those left empty keep their row."""
     ship_package(spark)
-    return suffix_dedup.remove_repeats(docs)
+    return suffix_dedup.remove_repeats(docs, words=51)
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -9,6 +9,9 @@ of least hash (the last of several), as its owner. Equal windows have equal owne
 4. an owner with too many distinct stretches is split by where in the window it stands, with the bytes that all windows of a
    part must share as the new key, down to single windows; so no task holds an unbounded group and nothing is left out.
 
+Passages of so many words are found along with the bytes where asked for: a text's words are hashed, windows and owners are runs of
+words (steps 1 and 2), and in place of 3 and 4 the hashes of the windows of distinct stretches are counted.
+
 Everything else is an exchange by key with partial sums. Results don't depend on hashes, but for equal 64-bit hashes of
 different strings under one key.
 """
@@ -16,11 +19,13 @@ different strings under one key.
 from __future__ import annotations
 
 import hashlib
+import re
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import xxhash
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import AtomicType
 
@@ -29,6 +34,9 @@ from gridjoin.llm.suffixes import repeated_starts
 from gridjoin.runtime import settle
 
 LENGTH, GRAM = 400, 64
+#: The same in words.
+WORD_GRAM = 8
+_WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 #: Windows that one block of a text has at most, while owners are looked for; a chunk is some texts of about so many bytes.
 BLOCK = 1 << 20
 #: Bytes that are suffix-sorted together, and distinct stretches of one key beyond which it is split.
@@ -53,7 +61,7 @@ class _Hashes:
             _Hashes.ready = np.random.default_rng(11).integers(1, 1 << 63, 256, np.uint64) * np.uint64(2) + np.uint64(1), np.cumprod(up), np.cumprod(down)
         table, up, self.down = _Hashes.ready
         self.sums = np.zeros(len(chunk) + 1, np.uint64)
-        np.cumsum(table[chunk] * up[: len(chunk)], out=self.sums[1:])
+        np.cumsum((chunk if chunk.dtype == np.uint64 else table[chunk]) * up[: len(chunk)], out=self.sums[1:])
 
     def of(self, start, end):
         h = (self.sums[end] - self.sums[start]) * self.down[start]
@@ -75,31 +83,31 @@ def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(low[: len(x) - width + 1], low[width - span :]) if span < width else low
 
 
-def stretches(data: np.ndarray, parts: list[tuple[int, int]]) -> tuple[np.ndarray, ...]:
+def stretches(data: np.ndarray, parts: list[tuple[int, int]], length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
     """Of windows that start in parts of a chunk (start, number of windows): part, first window, number of windows, place of the owner, hash of the owner, hash of the stretch."""
     hashes = _Hashes(data)
-    keys = hashes.grams(GRAM)
+    keys = hashes.grams(gram)
     keys &= ~_MASK
     keys |= _MASK - np.arange(len(keys), dtype=np.uint64)
-    low = _sliding_min(keys, LENGTH - GRAM + 1)
+    low = _sliding_min(keys, length - gram + 1)
     starts = np.concatenate([np.arange(a, a + m) for a, m in parts])
     part = np.repeat(np.arange(len(parts)), [m for _, m in parts])
     owner = (_MASK - (low[starts] & _MASK)).astype(np.int64)
     first = np.flatnonzero(np.r_[True, (owner[1:] != owner[:-1]) | (part[1:] != part[:-1])])
     windows = np.diff(np.r_[first, len(starts)])
     begin, own = starts[first], owner[first]
-    return part[first], begin, windows, own, hashes.of(own, own + GRAM), hashes.of(begin, begin + windows + LENGTH - 1)
+    return part[first], begin, windows, own, hashes.of(own, own + gram), hashes.of(begin, begin + windows + length - 1)
 
 
-def _chunks(sizes: np.ndarray) -> Iterator[list[tuple[int, int, int]]]:
+def _chunks(sizes: np.ndarray, length: int = LENGTH) -> Iterator[list[tuple[int, int, int]]]:
     """(text, first byte, windows) of blocks, in lists of about two million bytes."""
     held, total = [], 0
-    for k in np.flatnonzero(sizes >= LENGTH).tolist():
-        windows = int(sizes[k]) - LENGTH + 1
+    for k in np.flatnonzero(sizes >= length).tolist():
+        windows = int(sizes[k]) - length + 1
         for a in range(0, windows, BLOCK):
             m = min(BLOCK, windows - a)
             held.append((k, a, m))
-            total += m + LENGTH - 1
+            total += m + length - 1
             if total >= BLOCK:
                 yield held
                 held, total = [], 0
@@ -113,18 +121,41 @@ def _binary(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return np.frombuffer(column.buffers()[2] or b"", np.uint8), offsets
 
 
-def _owners(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in it:
-        data, offsets = _binary(batch.column("text"))
-        who = [batch.column(c).to_numpy() for c in ("d", "k", "nb")]
-        for blocks in _chunks(np.diff(offsets)):
-            lengths = [m + LENGTH - 1 for _, _, m in blocks]
-            chunk = np.concatenate([data[offsets[k] + a : offsets[k] + a + n] for (k, a, _), n in zip(blocks, lengths)])
-            at = np.concatenate([[0], np.cumsum(lengths)[:-1]])
-            part, begin, windows, own, owner, stretch = stretches(chunk, [(int(s), m) for s, (_, _, m) in zip(at, blocks)])
-            text = np.array([k for k, _, _ in blocks])[part]
-            start = begin - at[part] + np.array([a for _, a, _ in blocks])[part]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (owner.view(np.int64), stretch.view(np.int64), *(w[text] for w in who), start, windows.astype(np.int32), (own - begin).astype(np.int32))], ["owner", "stretch", "d", "k", "nb", "start", "windows", "place"])
+def _word_hashes(text: bytes) -> np.ndarray:
+    return np.fromiter(map(xxhash.xxh3_64_intdigest, text.split()), np.uint64)
+
+
+def _owned(data: np.ndarray, offsets: np.ndarray, who: list[np.ndarray], length: int, gram: int) -> Iterator[list[np.ndarray]]:
+    for blocks in _chunks(np.diff(offsets), length):
+        lengths = [m + length - 1 for _, _, m in blocks]
+        chunk = np.concatenate([data[offsets[k] + a : offsets[k] + a + n] for (k, a, _), n in zip(blocks, lengths)])
+        at = np.concatenate([[0], np.cumsum(lengths)[:-1]])
+        part, begin, windows, own, owner, stretch = stretches(chunk, [(int(s), m) for s, (_, _, m) in zip(at, blocks)], length, gram)
+        text = np.array([k for k, _, _ in blocks])[part]
+        start = begin - at[part] + np.array([a for _, a, _ in blocks])[part]
+        yield [owner.view(np.int64), stretch.view(np.int64), *(w[text] for w in who), start, windows.astype(np.int32), (own - begin).astype(np.int32)]
+
+
+_OWNED = "owner bigint, stretch bigint, d bigint, k bigint, nb int, start bigint, windows int, place int"
+
+
+def _owners(words: int | None):
+    """Texts -> _OWNED rows of bytes, and behind them `worded`: with words, rows of runs of words too."""
+    names = [x.split()[0] for x in _OWNED.split(", ")] + ["worded"]
+
+    def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            data, offsets = _binary(batch.column("text"))
+            who = [batch.column(c).to_numpy() for c in ("d", "k", "nb")]
+            for columns in _owned(data, offsets, who, LENGTH, GRAM):
+                yield pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.zeros(len(columns[0]), bool))], names)
+            if words:
+                hashed = [_word_hashes(data[a:b].tobytes()) for a, b in zip(offsets, offsets[1:])]
+                ends = np.concatenate([[0], np.cumsum([len(x) for x in hashed])]).astype(np.int64)
+                for columns in _owned(np.concatenate(hashed) if hashed else np.empty(0, np.uint64), ends, who, words, WORD_GRAM):
+                    yield pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.ones(len(columns[0]), bool))], names)
+
+    return work
 
 
 _PIECE = "key bigint, hash bigint, owner bigint, stretch bigint, many boolean, first int, place int, windows int, bytes binary"
@@ -138,18 +169,35 @@ def _hash(*parts) -> int:
     return int.from_bytes(h.digest(), "little", signed=True)
 
 
-def _cut_requests(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    names = [x.split()[0] for x in _PIECE.split(", ")]
-    for batch in it:
-        data, offsets = _binary(batch.column("text"))
-        rows: list[list] = [[] for _ in names]
-        for k, asked in enumerate(batch.column("asked").to_pylist()):
-            for x in asked:
-                a = int(offsets[k]) + x["start"]
-                for column, value in zip(rows, (x["owner"], x["stretch"], x["owner"], x["stretch"], x["n"] > 1, 0, x["place"], x["windows"], data[a : a + x["windows"] + LENGTH - 1].tobytes())):
-                    column.append(value)
-        kinds = [pa.int64()] * 4 + [pa.bool_()] + [pa.int32()] * 3 + [pa.binary()]
-        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, kinds)], names)
+def _cut_requests(words: int | None):
+    """Texts with what is asked of them -> _PIECE rows, and behind them `grams`: for runs of words the hashes of their windows, in place of bytes."""
+    names = [x.split()[0] for x in _PIECE.split(", ")] + ["grams"]
+    kinds = [pa.int64()] * 4 + [pa.bool_()] + [pa.int32()] * 3 + [pa.binary(), pa.list_(pa.int64())]
+
+    def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in it:
+            data, offsets = _binary(batch.column("text"))
+            rows: list[list] = [[] for _ in names]
+            for k, asked in enumerate(batch.column("asked").to_pylist()):
+                text = data[offsets[k] : offsets[k + 1]]
+                windows = _Hashes(_word_hashes(text.tobytes())).grams(words).view(np.int64) if words and any(x["worded"] for x in asked) else None
+                for x in asked:
+                    a, n = x["start"], x["windows"]
+                    piece = (None, windows[a : a + n]) if x["worded"] else (text[a : a + n + LENGTH - 1].tobytes(), None)
+                    for column, value in zip(rows, (x["owner"], x["stretch"], x["owner"], x["stretch"], x["n"] > 1, 0, x["place"], n, *piece)):
+                        column.append(value)
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, kinds)], names)
+
+    return work
+
+
+def _repeated_windows(pieces: DataFrame) -> DataFrame:
+    """_FOUND rows of the runs of words: windows whose hash is there more than once, and neighbours among them as one."""
+    every = pieces.select("owner", "stretch", "many", F.posexplode("grams").alias("first", "gram"))
+    again = every.groupBy("gram").agg(F.count("*").alias("n"), F.bool_or("many").alias("m")).where("n > 1 or m").select("gram")
+    turn = F.row_number().over(Window.partitionBy("owner", "stretch").orderBy("first"))
+    hits = every.join(again, "gram").select("owner", "stretch", "first", (F.col("first") - turn).alias("run"))
+    return hits.groupBy("owner", "stretch", "run").agg(F.min("first").alias("first"), (F.max("first") + 1).alias("last")).select("owner", "stretch", "first", "last")
 
 
 def _compare(width: int | None):
@@ -251,22 +299,29 @@ def _keyed(df: DataFrame, text_col: str) -> DataFrame:
     return df.select(F.xxhash64(F.lit(0), *plain).alias("d"), F.xxhash64(text).alias("k"), F.octet_length(text).alias("nb"), text.alias("text"))
 
 
-def repeated_spans(df: DataFrame, text_col: str = "text") -> DataFrame:
-    """(k, nb, spans): for each text with a repeated string, by hash and byte length, the byte ranges that are covered.
+def repeated_spans(df: DataFrame, text_col: str = "text", words: int | None = None) -> DataFrame:
+    """(k, nb, spans): for each text with a repeated string, by hash and byte length, the ranges that are covered.
 
-    spans is an array of (first, last) with last excluded; ranges may overlap. Equal texts share one row, so a
-    group of copies is one row here however large it is.
+    spans is an array of (first, last, worded) with last excluded; ranges may overlap. They count bytes, or words where `worded`: with
+    words, runs of so many words that stand anywhere else are found too, whatever their bytes and the white space between.
+    Equal texts share one row, so a group of copies is one row here however large it is.
     """
-    long = _keyed(df, text_col).where(F.col("nb") >= LENGTH)
-    owners = long.mapInArrow(_owners, "owner bigint, stretch bigint, d bigint, k bigint, nb int, start bigint, windows int, place int")
+    long = _keyed(df, text_col).where(F.col("nb") >= (min(LENGTH, 2 * words - 1) if words else LENGTH))
+    owners = long.mapInArrow(_owners(words), _OWNED + ", worded boolean")
     seen = owners.groupBy("owner").agg(F.count("*").alias("n"), F.min("stretch").alias("a"), F.max("stretch").alias("b")).where("n > 1")
     again = settle(owners.join(seen.select("owner", F.expr("a = b").alias("alike")), "owner"), "owners")
-    whole = again.where("alike").select("k", "nb", F.col("start").alias("first"), F.expr("start + windows").alias("last"))
+    whole = again.where("alike").select("k", "nb", "worded", F.col("start").alias("first"), F.expr("start + windows").alias("last"))
 
     apart = again.where("not alike")
-    distinct = apart.groupBy("owner", "stretch").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "nb", "start")).alias("r"), F.min("windows").alias("windows"), F.min("place").alias("place"))
-    asked = distinct.groupBy("r.d", "r.k", "r.nb").agg(F.collect_list(F.struct("owner", "stretch", "n", "r.start", "windows", "place")).alias("asked"))
-    pieces = long.join(asked, ["d", "k", "nb"]).select("text", "asked").mapInArrow(_cut_requests, _PIECE)
+    distinct = apart.groupBy("owner", "stretch").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "nb", "start")).alias("r"), F.min("windows").alias("windows"), F.min("place").alias("place"), F.bool_or("worded").alias("worded"))
+    asked = distinct.groupBy("r.d", "r.k", "r.nb").agg(F.collect_list(F.struct("owner", "stretch", "n", "r.start", "windows", "place", "worded")).alias("asked"))
+    pieces = long.join(asked, ["d", "k", "nb"]).select("text", "asked").mapInArrow(_cut_requests(words), _PIECE + ", grams array<bigint>")
+    worded = None
+    if words:
+        pieces = settle(pieces, "pieces")
+        worded = _repeated_windows(pieces.where("grams is not null"))
+        pieces = pieces.where("grams is null")
+    pieces = pieces.drop("grams")
     found, width = None, None
     while True:
         work, schema = _compare(width)
@@ -279,9 +334,19 @@ def repeated_spans(df: DataFrame, text_col: str = "text") -> DataFrame:
         if width is None or crowd.isEmpty():
             break
         pieces = crowd.select(*(F.col(f"_{x.split()[0]}").alias(x.split()[0]) for x in _PIECE.split(", ")))
-    some = apart.join(found, ["owner", "stretch"]).select("k", "nb", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("last")).alias("last"))
+    if worded is not None:
+        found = found.unionAll(worded)
+    some = apart.join(found, ["owner", "stretch"]).select("k", "nb", "worded", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("last")).alias("last"))
     spans = whole.unionAll(some).distinct()
-    return spans.groupBy("k", "nb").agg(F.collect_list(F.struct("first", (F.col("last") + LENGTH - 1).alias("last"))).alias("spans"))
+    return spans.groupBy("k", "nb").agg(F.collect_list(F.struct("first", (F.col("last") + F.when(F.col("worded"), (words or 1) - 1).otherwise(LENGTH - 1)).alias("last"), "worded")).alias("spans"))
+
+
+def in_bytes(text: bytes, spans: list[dict] | None) -> list[dict] | None:
+    """The spans with those that count words as ranges of bytes."""
+    if not any(x["worded"] for x in spans or ()):
+        return spans
+    ends = [m.span() for m in _WORD.finditer(text)]
+    return [{"first": ends[x["first"]][0], "last": ends[x["last"] - 1][1]} if x["worded"] else x for x in spans]
 
 
 def merge_spans(spans: list[dict] | None) -> list[tuple[int, int]]:
@@ -294,9 +359,9 @@ def merge_spans(spans: list[dict] | None) -> list[tuple[int, int]]:
     return out
 
 
-def _with_spans(df: DataFrame, text_col: str, columns: list) -> DataFrame:
+def _with_spans(df: DataFrame, text_col: str, columns: list, words: int | None = None) -> DataFrame:
     """The columns, and the array of spans of each row's text behind them."""
-    spans = settle(repeated_spans(df, text_col), "spans")
+    spans = settle(repeated_spans(df, text_col, words), "spans")
     text = F.coalesce(F.col(text_col), F.lit(""))
     rows = df.select(F.struct(*columns).alias("row"), F.xxhash64(text).alias("k"), F.octet_length(text).alias("nb"))
     return rows.join(spans, ["k", "nb"], "left").select("row.*", F.col("spans").alias(fresh(df, "spans")[0]))
@@ -327,10 +392,10 @@ def _without(text: bytes, runs: list[tuple[int, int]]) -> bytes:
     return b"".join(text[a:b] for a, b in zip(ends, [*(a for a, _ in runs), len(text)]))
 
 
-def remove_repeats(df: DataFrame, text_col: str = "text") -> DataFrame:
-    """df with the repeated byte strings taken out of its texts; a character of which a byte goes is left out as a whole. Null texts stay null."""
+def remove_repeats(df: DataFrame, text_col: str = "text", words: int | None = None) -> DataFrame:
+    """df with the repeated strings of LENGTH bytes, and of so many words where given, taken out of its texts; a character of which a byte goes is left out as a whole. Null texts stay null."""
     names = df.columns
-    joined = _with_spans(df, text_col, [F.col(f"`{c}`") for c in names])
+    joined = _with_spans(df, text_col, [F.col(f"`{c}`") for c in names], words)
     at = names.index(text_col)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -341,7 +406,7 @@ def remove_repeats(df: DataFrame, text_col: str = "text") -> DataFrame:
                 texts = columns[at].cast(pa.binary()).to_pylist()
                 for k, x in enumerate(spans):
                     if x and texts[k] is not None:
-                        texts[k] = _without(texts[k], merge_spans(x)).decode("utf-8", "ignore").encode()
+                        texts[k] = _without(texts[k], merge_spans(in_bytes(texts[k], x))).decode("utf-8", "ignore").encode()
                 columns[at] = pa.array(texts, pa.binary()).cast(pa.string())
             yield pa.RecordBatch.from_arrays(columns, names)
 
