@@ -23,9 +23,10 @@ from gridjoin.runtime import settle
 SHINGLE, SIMILARITY = 5, 0.8
 BANDS, ROWS = 48, 8
 #: Shingles whose hashes are permuted at a time, which bounds the memory for long texts.
-_SLICE = 1024
+_SLICE = 256
 _random = np.random.default_rng(5)
-_TIMES, _FLIP, _MIX = (_random.integers(1, 1 << 63, n, np.uint64) * np.uint64(2) + np.uint64(1) for n in (BANDS * ROWS, BANDS * ROWS, BANDS * ROWS))
+_TIMES, _FLIP, _MIX = (_random.integers(1, 1 << 63, BANDS * ROWS, np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(3))
+_TIMES, _FLIP = _TIMES.astype(np.uint32), _FLIP.astype(np.uint32)
 
 
 def shingles(text: bytes, size: int = SHINGLE) -> np.ndarray:
@@ -47,11 +48,12 @@ def bands(grams: np.ndarray) -> np.ndarray:
     """The keys of a set, none for an empty one."""
     if not len(grams):
         return np.empty(0, np.int64)
-    low = np.full(BANDS * ROWS, np.uint64((1 << 64) - 1))
+    short = (grams >> np.uint64(32)).astype(np.uint32)
+    low = np.full(BANDS * ROWS, np.uint32((1 << 32) - 1))
     for a in range(0, len(grams), _SLICE):
-        np.minimum(low, ((grams[None, a : a + _SLICE] ^ _FLIP[:, None]) * _TIMES[:, None]).min(axis=1), out=low)
-    low ^= low >> np.uint64(31)
-    keys = (low * _MIX).reshape(BANDS, ROWS).sum(axis=1, dtype=np.uint64)
+        np.minimum(low, ((short[None, a : a + _SLICE] ^ _FLIP[:, None]) * _TIMES[:, None]).min(axis=1), out=low)
+    low ^= low >> np.uint32(15)
+    keys = (low.astype(np.uint64) * _MIX).reshape(BANDS, ROWS).sum(axis=1, dtype=np.uint64)
     return (keys ^ (keys >> np.uint64(29))).view(np.int64)
 
 
