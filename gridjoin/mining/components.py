@@ -15,14 +15,17 @@ def connect(edges: DataFrame, a: str = "id_a", b: str = "id_b", max_rounds: int
     smaller ones; the number of rounds grows with the logarithm of the longest path. All sums are
     partial before their exchange and the joins back are plain equi joins, so that a hub with a
     third of all edges is split by AQE. Nothing but two numbers a round comes to the driver.
-    Nulls and loops are ignored; an empty table gives an empty result.
+    Nulls and loops are ignored; an empty table gives an empty result. Raises if max_rounds rounds
+    do not settle it, rather than return parts of components.
     """
     star = settle(edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct(), "edges")
     seen = None
-    for _ in range(max_rounds):
+    for turn in range(max_rounds + 1):
         state = star.agg(F.count("*").alias("n"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")).alias("h")).first()
         if (state.n, state.h) == seen or not state.n:
             break
+        if turn == max_rounds:
+            raise RuntimeError(f"components are not settled after {max_rounds} rounds")
         seen = (state.n, state.h)
         both = star.unionAll(star.select(F.col("v").alias("u"), F.col("u").alias("v")))
         low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
