@@ -1,9 +1,11 @@
 """Near copies: documents whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
 
-Candidates come from MinHash: BANDS keys of ROWS minima each. Two sets of similarity s miss each other in all of them with
-probability (1 - s ** ROWS) ** BANDS, 1.5e-4 at 0.8 and 2e-7 at 0.85. Whatever shares a key and is not yet in one group is
-compared by its whole sets, so no link is a guess. Within a key, some hubs a round are compared with all others, four times as many in the next, until
-what is left of the key is one group: a group of n close copies costs about n comparisons, not n squared.
+Pairs at that similarity differ in about 39 of 256 SimHash bits (10 of 64): too many for segments of a fingerprint to be selective keys of
+an exchange. So the candidates come from MinHash: BANDS keys of ROWS minima each; two sets of similarity s miss each other in all of them
+with probability (1 - s ** ROWS) ** BANDS, 6e-5 at 0.8 and 3e-7 at 0.85. What shares a key goes through the pigeonring test of simhash.py
+on fingerprints of SEGMENTS words, within RADIUS bits (4.4 standard deviations above the mean at 0.8), and what passes is compared by its whole
+sets, so no link is a guess. Within a key, some hubs a round are compared with all others, HUBS times as many in the next, until what is left
+of the key is one group: a group of n close copies costs about n comparisons, not n squared.
 """
 
 from __future__ import annotations
@@ -17,26 +19,41 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.llm.common import text_bytes
+from gridjoin.llm.simhash import majority, ring_holds
 from gridjoin.mining.components import connect
 from gridjoin.runtime import settle
 
 SHINGLE, SIMILARITY = 5, 0.8
-BANDS, ROWS = 48, 8
+BANDS, ROWS = 32, 6
+SEGMENTS, RADIUS = 4, 64
+HUBS = 16
 #: Shingles whose hashes are permuted at a time, which bounds the memory for long texts.
 _SLICE = 256
 _random = np.random.default_rng(5)
-_TIMES, _FLIP, _MIX = (_random.integers(1, 1 << 63, BANDS * ROWS, np.uint64) * np.uint64(2) + np.uint64(1) for _ in range(3))
-_TIMES, _FLIP = _TIMES.astype(np.uint32), _FLIP.astype(np.uint32)
+_odd = lambda n: _random.integers(1, 1 << 63, n, np.uint64) * np.uint64(2) + np.uint64(1)
+_TIMES, _FLIP, _MIX = _odd(BANDS * ROWS).astype(np.uint32), _odd(BANDS * ROWS).astype(np.uint32), _odd(BANDS * ROWS)
+_WORD, _SPREAD = _odd(SHINGLE), _odd(SEGMENTS)
 
 
-def shingles(text: bytes, size: int = SHINGLE) -> np.ndarray:
-    """Sorted distinct hashes of the runs of so many words, A-Z in lower case; of a shorter text the hash of all its words, none without words."""
+def shingles(text: bytes) -> np.ndarray:
+    """Sorted distinct hashes of the runs of SHINGLE words, A-Z in lower case; of a shorter text the hash of all its words, none without words."""
     words = text.lower().split()
     if not words:
         return np.empty(0, np.uint64)
-    n = max(1, len(words) - size + 1)
-    grams = map(b" ".join, zip(*(words[i:] for i in range(size)))) if n > 1 else [b" ".join(words)]
-    return np.unique(np.fromiter(map(xxhash.xxh3_64_intdigest, grams), np.uint64, n))
+    if len(words) < SHINGLE:
+        return np.array([xxhash.xxh3_64_intdigest(b" ".join(words))], np.uint64)
+    one = np.fromiter(map(xxhash.xxh3_64_intdigest, words), np.uint64, len(words))
+    n = len(words) - SHINGLE + 1
+    grams = one[:n] * _WORD[0]
+    for i in range(1, SHINGLE):
+        grams += one[i : i + n] * _WORD[i]
+    return np.unique(_mixed(grams))
+
+
+def _mixed(x: np.ndarray) -> np.ndarray:
+    x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+    x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
+    return x ^ (x >> np.uint64(32))
 
 
 def similarity(a: np.ndarray, b: np.ndarray) -> float:
@@ -51,12 +68,21 @@ def bands(grams: np.ndarray) -> np.ndarray:
     short = (grams >> np.uint64(32)).astype(np.uint32)
     low = np.full(BANDS * ROWS, np.uint32((1 << 32) - 1))
     for a in range(0, len(grams), _SLICE):
-        np.minimum(low, ((short[None, a : a + _SLICE] ^ _FLIP[:, None]) * _TIMES[:, None]).min(axis=1), out=low)
+        values = short[None, a : a + _SLICE] ^ _FLIP[:, None]
+        values *= _TIMES[:, None]
+        np.minimum(low, values.min(axis=1), out=low)
     low ^= low >> np.uint32(15)
     keys = (low.astype(np.uint64) * _MIX).reshape(BANDS, ROWS).sum(axis=1, dtype=np.uint64)
     return (keys ^ (keys >> np.uint64(29))).view(np.int64)
 
 
+def prints(grams: np.ndarray) -> np.ndarray:
+    """SimHash of SEGMENTS words of a set, each word from another mix of the hashes."""
+    if not len(grams):
+        return np.zeros(SEGMENTS, np.int64)
+    return majority(_mixed(grams[:, None] * _SPREAD)).view(np.int64)
+
+
 def _digest(grams: np.ndarray) -> int:
     return xxhash.xxh3_64_intdigest(grams.tobytes()) - (1 << 63)
 
@@ -64,7 +90,8 @@ def _digest(grams: np.ndarray) -> int:
 def _sketches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in it:
         sets = [shingles(t) for t in text_bytes(batch)]
-        yield pa.RecordBatch.from_arrays([batch.column("h"), pa.array(map(_digest, sets), pa.int64()), pa.array([bands(s) for s in sets], pa.list_(pa.int64()))], ["h", "s", "bands"])
+        lists = [pa.array([f(s) for s in sets], pa.list_(pa.int64())) for f in (prints, bands)]
+        yield pa.RecordBatch.from_arrays([batch.column("h"), pa.array(map(_digest, sets), pa.int64()), *lists], ["h", "s", "fp", "bands"])
 
 
 def _sets(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -88,13 +115,15 @@ def text_groups(df: DataFrame, text_col: str = "text") -> DataFrame:
     """(h, near): for each text of df, by its hash, a number that it shares with the texts it reaches by links of similarity SIMILARITY. Equal
     texts are one; null texts and texts without words are empty and equal; an empty table gives an empty result."""
     texts = df.select(hash_of(text_col).alias("h"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketches = settle(texts.mapInArrow(_sketches, "h bigint, s bigint, bands array<bigint>"), "sketches")
-    members = sketches.dropDuplicates(["s"]).select("s", F.explode("bands").alias("key"))
+    sketches = settle(texts.mapInArrow(_sketches, "h bigint, s bigint, fp array<bigint>, bands array<bigint>"), "sketches")
+    once = sketches.dropDuplicates(["s"])
+    members = once.select("s", F.explode("bands").alias("key"))
     shared = members.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key")
     left = settle(members.join(shared, "key").withColumn("c", F.col("s")), "shared")
-    own = sketches.join(left.select("s").distinct(), "s", "left_semi").groupBy("s").agg(F.min("h").alias("h")).select("h")
-    sets = settle(texts.join(own, "h", "left_semi").mapInArrow(_sets, "s bigint, grams binary").dropDuplicates(["s"]), "sets")
-    links = compared = joined = None
+    own = once.join(left.select("s").distinct(), "s", "left_semi").select("h", "s", "fp")
+    fps = settle(own.select("s", "fp"), "prints")
+    sets = settle(texts.join(own.select("h"), "h", "left_semi").mapInArrow(_sets, "s bigint, grams binary").dropDuplicates(["s"]), "sets")
+    joined = compared = None
     hubs = 1
     while not left.isEmpty():
         picked = settle(left.groupBy("key", F.pmod(F.xxhash64("s"), F.lit(hubs)).alias("g")).agg(F.min(F.struct("s", "c")).alias("hub")).select("key", "hub.*"), "hubs")
@@ -104,15 +133,16 @@ def text_groups(df: DataFrame, text_col: str = "text") -> DataFrame:
             pairs = pairs.join(compared, ["a", "b"], "left_anti")
         pairs = settle(pairs, "pairs")
         compared = pairs if compared is None else compared.unionAll(pairs)
-        first, second = sets.select(F.col("s").alias("a"), F.col("grams").alias("x")), sets.select(F.col("s").alias("b"), F.col("grams").alias("y"))
-        found = settle(pairs.join(first, "a").join(second, "b").mapInArrow(_linked, "a bigint, b bigint"), "links")
-        links = found if links is None else links.unionAll(found)
-        joined = settle(connect(links, "a", "b"), "joined")
-        named = joined.select(F.col("id").alias("s"), "component")
-        rest = left.join(picked.select("key", "s"), ["key", "s"], "left_anti").join(named, "s", "left").select("key", "s", F.coalesce("component", "c").alias("c"))
+        close = pairs.join(fps.toDF("a", "p"), "a").join(fps.toDF("b", "q"), "b").where(ring_holds(F.col("p"), F.col("q"), SEGMENTS, RADIUS)).select("a", "b")
+        found = settle(close.join(sets.toDF("a", "x"), "a").join(sets.toDF("b", "y"), "b").mapInArrow(_linked, "a bigint, b bigint"), "links")
+        rest = left.join(picked.select("key", "s"), ["key", "s"], "left_anti")
+        if not found.isEmpty():
+            links = found if joined is None else found.unionAll(joined.select(F.col("id").alias("a"), F.col("component").alias("b")))
+            joined = settle(connect(links, "a", "b"), "joined")
+            rest = rest.drop("c").join(joined.select(F.col("id").alias("s"), F.col("component").alias("c")), "s", "left").select("key", "s", F.coalesce("c", "s").alias("c"))
         open_ = rest.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select("key")
-        left = settle(rest.join(open_, "key"), "shared")
-        hubs *= 4
+        left = settle(rest.join(open_, "key").select("key", "s", "c"), "shared")
+        hubs *= HUBS
     texts = sketches.select("h", "s").distinct()
     if joined is None:
         return texts.select("h", F.col("s").alias("near"))
@@ -121,12 +151,12 @@ def text_groups(df: DataFrame, text_col: str = "text") -> DataFrame:
 
 def keep_one(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The rows of df without near copies: of each group the row of least id stays, one where several have it. Rows with a null id belong
-    to no group and stay."""
+    to no group and stay; texts without words are one group; other columns are kept as they are, whatever their names; an empty table stays empty."""
     rows = df.where(F.col(id_col).isNotNull())
     own = rows.select(F.col(id_col).alias("id"), hash_of(text_col).alias("h"))
     least = own.join(text_groups(rows, text_col), "h").groupBy("near").agg(F.min(F.struct("id", "h")).alias("r"))
     stay = settle(least.select("r.id", "r.h"), "stay")
-    kept = rows.join(stay, (F.col(id_col) == F.col("id")) & (hash_of(text_col) == F.col("h")), "left_semi")
+    kept = rows.join(stay.select(F.col("id").alias("_stay_id"), F.col("h").alias("_stay_h")), (F.col(id_col) == F.col("_stay_id")) & (hash_of(text_col) == F.col("_stay_h")), "left_semi")
     again = own.join(stay, ["id", "h"]).groupBy("id", "h").agg(F.count("*").alias("n")).where("n > 1")
     if not again.isEmpty():
         key = "_text_hash"

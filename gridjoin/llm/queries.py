@@ -49,7 +49,7 @@ def op8_line_frequency_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_suffix_array_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return suffix_dedup.removal_report(load_table(spark, sf_dir, "documents"))
+    return suffix_dedup.removal_report(load_table(spark, sf_dir, "documents"), words=51)
 
 
 def op10_html_text_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -15,7 +15,7 @@ from itertools import repeat
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.llm.common import keyed_texts, text_bytes
@@ -41,10 +41,30 @@ def fingerprint(text: bytes, shingle: int = 3, seed: int = 42) -> int:
         return xxhash.xxh64_intdigest(b" ".join(words), seed)
     n = len(words) - shingle + 1
     grams = map(b" ".join, zip(*(words[i:] for i in range(shingle))))
-    hashes = np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(seed)), np.uint64, n)
-    sums = np.add.reduceat(_LANES[hashes.view(np.uint8).reshape(n, 8)], np.arange(0, n, 255), axis=0)
-    counts = sums.view(np.uint8).reshape(len(sums), 64).sum(axis=0, dtype=np.int64)
-    return int(np.packbits(counts * 2 > n, bitorder="little").view(np.uint64)[0])
+    return int(majority(np.fromiter(map(xxhash.xxh64_intdigest, grams, repeat(seed)), np.uint64, n).reshape(n, 1))[0])
+
+
+def majority(hashes: np.ndarray) -> np.ndarray:
+    """Of n rows of k hashes the k words whose bits are set in over half of the rows."""
+    n, k = hashes.shape
+    lanes = _LANES[np.ascontiguousarray(hashes).view(np.uint8).reshape(n, 8 * k)]
+    sums = np.add.reduceat(lanes, np.arange(0, n, 255), axis=0)
+    counts = sums.view(np.uint8).reshape(len(sums), 64 * k).sum(axis=0, dtype=np.int64)
+    return np.packbits(counts * 2 > n, bitorder="little").view(np.uint64)
+
+
+def ring_holds(x: Column, y: Column, segments: int, radius: int) -> Column:
+    """Pigeonring test of two fingerprints that are arrays of `segments` longs, one long a segment: from some segment on, each chain of l
+    segments differs in at most l * radius / segments bits; the longest chain is the whole fingerprint. Whatever lies within the radius passes."""
+    apart = [F.bit_count(x[i].bitwiseXOR(y[i])) for i in range(segments)]
+    starts = F.lit(False)
+    for i in range(segments):
+        chains, total = F.lit(True), F.lit(0)
+        for length in range(1, segments + 1):
+            total = total + apart[(i + length - 1) % segments]
+            chains = chains & (total * segments <= length * radius)
+        starts = starts | chains
+    return starts
 
 
 def simhash(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, seed: int = 42) -> DataFrame:

@@ -58,9 +58,9 @@ failed AS (SELECT *, n_words < 50 OR 100 * n_repeat_words > 50 * n_words AS base
 SELECT *, NOT base_failed AND words_left >= {LEFT_WORDS} AND words_left >= {LEFT_SHARE} * n_words AS kept FROM failed"""
 
 
-def repeated_strings() -> str:
+def repeated_strings(words: int = 51) -> str:
     return f"""
-WITH docs AS MATERIALIZED (SELECT row_number() OVER () AS r, doc_id, encode(coalesce(text, '')) AS b FROM documents),
+WITH docs AS MATERIALIZED (SELECT row_number() OVER () AS r, doc_id, encode(coalesce(text, '')) AS b, regexp_extract_all(coalesce(text, ''), '{_WORD}') AS ws FROM documents),
 windows AS (SELECT r, i, md5(b[i:i + {LENGTH - 1}]) AS h FROM (SELECT r, b, unnest(range(1, octet_length(b) - {LENGTH - 2})) AS i FROM docs)),
 again AS (SELECT r, i FROM windows QUALIFY count(*) OVER (PARTITION BY h) > 1),
 marked AS (SELECT r, i, coalesce(i > lag(i) OVER (PARTITION BY r ORDER BY i) + {LENGTH}, true)::INT AS fresh FROM again),
@@ -68,6 +68,12 @@ numbered AS (SELECT r, i, sum(fresh) OVER (PARTITION BY r ORDER BY i) AS g FROM
 runs AS MATERIALIZED (SELECT r, g, min(i) AS a, max(i) + {LENGTH} AS z FROM numbered GROUP BY r, g),
 sums AS (SELECT r, sum(z - a)::BIGINT AS n_removed, count(*) AS n_spans FROM runs GROUP BY r),
 gaps AS (SELECT r, coalesce(lag(z) OVER (PARTITION BY r ORDER BY a), 1) AS a, a AS z FROM runs UNION ALL SELECT r, max(z), NULL FROM runs GROUP BY r),
-left_over AS (SELECT r, unhex(string_agg(hex(b[gaps.a:coalesce(gaps.z - 1, octet_length(b))]), '' ORDER BY gaps.a)) AS kept FROM gaps JOIN docs USING (r) GROUP BY r)
-SELECT doc_id, octet_length(b) AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(coalesce(kept, b)) AS kept_sha256
-FROM docs LEFT JOIN sums USING (r) LEFT JOIN left_over USING (r)"""
+left_over AS (SELECT r, unhex(string_agg(hex(b[gaps.a:coalesce(gaps.z - 1, octet_length(b))]), '' ORDER BY gaps.a)) AS kept FROM gaps JOIN docs USING (r) GROUP BY r),
+passages AS (SELECT r, i, md5(array_to_string(ws[i:i + {words - 1}], ' ')) AS h FROM (SELECT r, ws, unnest(range(1, len(ws) - {words - 2})) AS i FROM docs)),
+told AS (SELECT r, i FROM passages QUALIFY count(*) OVER (PARTITION BY h) > 1),
+told_marked AS (SELECT r, i, coalesce(i > lag(i) OVER (PARTITION BY r ORDER BY i) + {words}, true)::INT AS fresh FROM told),
+told_numbered AS (SELECT r, i, sum(fresh) OVER (PARTITION BY r ORDER BY i) AS g FROM told_marked),
+told_sums AS (SELECT r, count(*) AS n_passages, sum(n)::BIGINT AS passage_words FROM (SELECT r, max(i) + {words} - min(i) AS n FROM told_numbered GROUP BY r, g) GROUP BY r)
+SELECT doc_id, octet_length(b) AS n_bytes, coalesce(n_removed, 0) AS n_removed, coalesce(n_spans, 0) AS n_spans, sha256(coalesce(kept, b)) AS kept_sha256,
+  coalesce(n_passages, 0) AS n_passages, coalesce(passage_words, 0) AS passage_words
+FROM docs LEFT JOIN sums USING (r) LEFT JOIN left_over USING (r) LEFT JOIN told_sums USING (r)"""

@@ -1,19 +1,21 @@
 """Removal of long repeated byte strings, by suffix sorting of what can repeat.
 
-A text's windows are its strings of LENGTH bytes. Each window names one of its GRAM-byte strings, the one
+A text's windows are its strings of `length` bytes. Each window names one of its GRAM-byte strings, the one
 of least hash (the last of several), as its owner. Equal windows have equal owners, so:
 
 1. count the owners of all texts (one short row for about 170 bytes); windows whose owner is seen once are unique;
 2. for the rest, windows with the same owner and place are a stretch; stretches of an owner that are all equal repeat as a whole;
-3. other distinct stretches meet by owner, are sorted by a difference-cover suffix array, and neighbours in it are compared;
-4. an owner with too many distinct stretches is split by where in the window it stands, with the bytes that all windows of a
-   part must share as the new key, down to single windows; so no task holds an unbounded group and nothing is left out.
+3. other distinct stretches meet by owner, at most CROWD of them, are sorted by a difference-cover suffix array, and neighbours
+   in it are compared byte by byte;
+4. of an owner with more, the windows are counted one by one by their hashes, with partial sums before the exchange, so no task
+   holds an unbounded group and nothing is left out.
 
 Passages of so many words are found along with the bytes where asked for: a text's words are hashed, windows and owners are runs of
-words (steps 1 and 2), and in place of 3 and 4 the hashes of the windows of distinct stretches are counted.
+words, and all that is not alike in step 2 goes through step 4.
 
-Everything else is an exchange by key with partial sums. Results don't depend on hashes, but for equal 64-bit hashes of
-different strings under one key.
+Step 2 takes stretches as equal if two independent hashes of 64 bits are: the polynomial one of the owner and XXH3 of the whole
+stretch; step 4 if owner and window have equal polynomial hashes. Nothing else rests on hashes.
+suffix_exchange.py has the same sort over a whole table, with an exchange for each step, and its cost.
 """
 
 from __future__ import annotations
@@ -34,15 +36,13 @@ from gridjoin.llm.suffixes import repeated_starts
 from gridjoin.runtime import settle
 
 LENGTH, GRAM = 400, 64
-#: The same in words.
+#: Owners of runs of words have so many of them.
 WORD_GRAM = 8
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 #: Windows that one block of a text has at most, while owners are looked for; a chunk is some texts of about so many bytes.
 BLOCK = 1 << 20
-#: Bytes that are suffix-sorted together, and distinct stretches of one key beyond which it is split.
-SORTED_BYTES, CROWD = 1 << 20, 4096
-#: Widths of the ranges of places into which the windows of a crowded key are split, one after the other.
-SPLITS = (43, 6, 1)
+#: Bytes that are suffix-sorted together, and stretches of one owner beyond which its windows are counted one by one.
+SORTED_BYTES, CROWD = 1 << 20, 2048
 _MASK = np.uint64((1 << 22) - 1)
 
 
@@ -96,7 +96,10 @@ def stretches(data: np.ndarray, parts: list[tuple[int, int]], length: int = LENG
     first = np.flatnonzero(np.r_[True, (owner[1:] != owner[:-1]) | (part[1:] != part[:-1])])
     windows = np.diff(np.r_[first, len(starts)])
     begin, own = starts[first], owner[first]
-    return part[first], begin, windows, own, hashes.of(own, own + gram), hashes.of(begin, begin + windows + length - 1)
+    raw, unit = memoryview(np.ascontiguousarray(data)).cast("B"), data.itemsize
+    ends = (begin + windows + length - 1) * unit
+    whole = np.fromiter((xxhash.xxh3_64_intdigest(raw[a:b]) for a, b in zip((begin * unit).tolist(), ends.tolist())), np.uint64, len(begin))
+    return part[first], begin, windows, own, hashes.of(own, own + gram), whole
 
 
 def _chunks(sizes: np.ndarray, length: int = LENGTH) -> Iterator[list[tuple[int, int, int]]]:
@@ -139,7 +142,7 @@ def _owned(data: np.ndarray, offsets: np.ndarray, who: list[np.ndarray], length:
 _OWNED = "owner bigint, stretch bigint, d bigint, k bigint, nb int, start bigint, windows int, place int"
 
 
-def _owners(words: int | None):
+def _owners(words: int | None, length: int):
     """Texts -> _OWNED rows of bytes, and behind them `worded`: with words, rows of runs of words too."""
     names = [x.split()[0] for x in _OWNED.split(", ")] + ["worded"]
 
@@ -147,32 +150,25 @@ def _owners(words: int | None):
         for batch in it:
             data, offsets = _binary(batch.column("text"))
             who = [batch.column(c).to_numpy() for c in ("d", "k", "nb")]
-            for columns in _owned(data, offsets, who, LENGTH, GRAM):
+            for columns in _owned(data, offsets, who, length, min(GRAM, length)):
                 yield pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.zeros(len(columns[0]), bool))], names)
             if words:
                 hashed = [_word_hashes(data[a:b].tobytes()) for a, b in zip(offsets, offsets[1:])]
                 ends = np.concatenate([[0], np.cumsum([len(x) for x in hashed])]).astype(np.int64)
-                for columns in _owned(np.concatenate(hashed) if hashed else np.empty(0, np.uint64), ends, who, words, WORD_GRAM):
+                for columns in _owned(np.concatenate(hashed) if hashed else np.empty(0, np.uint64), ends, who, words, min(WORD_GRAM, words)):
                     yield pa.RecordBatch.from_arrays([*map(pa.array, columns), pa.array(np.ones(len(columns[0]), bool))], names)
 
     return work
 
 
-_PIECE = "key bigint, hash bigint, owner bigint, stretch bigint, many boolean, first int, place int, windows int, bytes binary"
+_PIECE = "owner bigint, stretch bigint, many boolean, windows int, bytes binary, grams array<bigint>"
 _FOUND = "owner bigint, stretch bigint, first int, last int"
 
 
-def _hash(*parts) -> int:
-    h = hashlib.blake2b(digest_size=8)
-    for p in parts:
-        h.update(p if isinstance(p, bytes) else b"%d," % p)
-    return int.from_bytes(h.digest(), "little", signed=True)
-
-
-def _cut_requests(words: int | None):
-    """Texts with what is asked of them -> _PIECE rows, and behind them `grams`: for runs of words the hashes of their windows, in place of bytes."""
-    names = [x.split()[0] for x in _PIECE.split(", ")] + ["grams"]
-    kinds = [pa.int64()] * 4 + [pa.bool_()] + [pa.int32()] * 3 + [pa.binary(), pa.list_(pa.int64())]
+def _cut_requests(words: int | None, length: int):
+    """Texts with what is asked of them -> _PIECE rows: bytes of a stretch or, for runs of words and crowds, the hashes of its windows."""
+    names = [x.split()[0] for x in _PIECE.split(", ")]
+    kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.binary(), pa.list_(pa.int64())]
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
@@ -180,116 +176,62 @@ def _cut_requests(words: int | None):
             rows: list[list] = [[] for _ in names]
             for k, asked in enumerate(batch.column("asked").to_pylist()):
                 text = data[offsets[k] : offsets[k + 1]]
-                windows = _Hashes(_word_hashes(text.tobytes())).grams(words).view(np.int64) if words and any(x["worded"] for x in asked) else None
+                worded = _word_hashes(text.tobytes()) if words and any(x["worded"] for x in asked) else None
                 for x in asked:
                     a, n = x["start"], x["windows"]
-                    piece = (None, windows[a : a + n]) if x["worded"] else (text[a : a + n + LENGTH - 1].tobytes(), None)
-                    for column, value in zip(rows, (x["owner"], x["stretch"], x["owner"], x["stretch"], x["n"] > 1, 0, x["place"], n, *piece)):
+                    if x["worded"]:
+                        piece = None, _Hashes(worded[a : a + n + words - 1]).grams(words).view(np.int64)
+                    elif x["crowd"]:
+                        piece = None, _Hashes(text[a : a + n + length - 1]).grams(length).view(np.int64)
+                    else:
+                        piece = text[a : a + n + length - 1].tobytes(), None
+                    for column, value in zip(rows, (x["owner"], x["stretch"], x["n"] > 1, n, *piece)):
                         column.append(value)
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, kinds)], names)
 
     return work
 
 
-def _repeated_windows(pieces: DataFrame) -> DataFrame:
-    """_FOUND rows of the runs of words: windows whose hash is there more than once, and neighbours among them as one."""
+def _counted(pieces: DataFrame) -> DataFrame:
+    """_FOUND rows of pieces that are hashes of windows: those that are there more than once under their owner, neighbours among them as one."""
     every = pieces.select("owner", "stretch", "many", F.posexplode("grams").alias("first", "gram"))
-    again = every.groupBy("gram").agg(F.count("*").alias("n"), F.bool_or("many").alias("m")).where("n > 1 or m").select("gram")
+    again = settle(every.groupBy("owner", "gram").agg(F.count("*").alias("n"), F.bool_or("many").alias("m")).where("n > 1 or m").select("owner", "gram"), "grams")
     turn = F.row_number().over(Window.partitionBy("owner", "stretch").orderBy("first"))
-    hits = every.join(again, "gram").select("owner", "stretch", "first", (F.col("first") - turn).alias("run"))
+    hits = every.join(again, ["owner", "gram"]).select("owner", "stretch", "first", (F.col("first") - turn).alias("run"))
     return hits.groupBy("owner", "stretch", "run").agg(F.min("first").alias("first"), (F.max("first") + 1).alias("last")).select("owner", "stretch", "first", "last")
 
 
-def _compare(width: int | None):
-    """Rows of _PIECE sorted by key and hash -> _FOUND rows, and _PIECE rows of crowded keys, split."""
-    finer = SPLITS[0] if width is None else next((w for w in SPLITS if w < width), None)
-    names = [x.split()[0] for x in (_FOUND + ", " + ", ".join(f"_{x}" for x in _PIECE.split(", "))).split(", ")]
-    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int32()] + [pa.int64()] * 4 + [pa.bool_()] + [pa.int32()] * 3 + [pa.binary()]
+def _compare(length: int):
+    """Rows of _PIECE sorted by owner -> _FOUND rows, by suffix sorting the stretches of some owners at a time."""
+    names, kinds = [x.split()[0] for x in _FOUND.split(", ")], [pa.int64(), pa.int64(), pa.int32(), pa.int32()]
+
+    def sort(sorting: list[tuple]) -> pa.RecordBatch:
+        text = np.frombuffer(b"".join(x[4] for x in sorting), np.uint8)
+        at = np.concatenate([[0], np.cumsum([len(x[4]) for x in sorting])[:-1]])
+        windows = np.array([x[3] for x in sorting])
+        starts = np.zeros(len(text), bool)
+        starts[np.repeat(at - np.concatenate([[0], np.cumsum(windows)[:-1]]), windows) + np.arange(windows.sum())] = True
+        again = repeated_starts(text, starts, length)
+        rows = []
+        for x, a in zip(sorting, at):
+            edges = np.flatnonzero(np.diff(np.r_[False, again[a : a + x[3]] | x[2], False].astype(np.int8))).tolist()
+            rows.extend((x[0], x[1], f, t) for f, t in zip(edges[::2], edges[1::2]))
+        return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 4, kinds)], names)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rows: list[tuple] = []
         sorting: list[tuple] = []
         held = 0
-
-        def found(owner, stretch, first, last):
-            rows.append((owner, stretch, first, last, *[None] * 9))
-
-        def split(x):
-            _, _, owner, stretch, many, first, place, windows, data = x
-            lo, hi = place - windows + 1, place
-            for c in range(lo // finer, hi // finer + 1):
-                a, b = place - min(hi, (c + 1) * finer - 1), place - max(lo, c * finer)
-                shared = data[place - c * finer : place - c * finer + LENGTH - finer + 1]
-                part = data[a : b + LENGTH]
-                rows.append((None, None, None, None, _hash(owner, c, shared), _hash(part), owner, stretch, many, first + a, place - a, b - a + 1, part))
-
-        def sort():
-            nonlocal held
-            if not sorting:
-                return
-            text = np.frombuffer(b"".join(x[8] for x in sorting), np.uint8)
-            at = np.concatenate([[0], np.cumsum([len(x[8]) for x in sorting])[:-1]])
-            windows = np.array([x[7] for x in sorting])
-            starts = np.zeros(len(text), bool)
-            flat = np.repeat(at - np.concatenate([[0], np.cumsum(windows)[:-1]]), windows) + np.arange(windows.sum())
-            starts[flat] = True
-            again = repeated_starts(text, starts, LENGTH)
-            for x, a in zip(sorting, at):
-                edges = np.flatnonzero(np.diff(np.r_[False, again[a : a + x[7]], False].astype(np.int8)))
-                for f, t in zip(edges[::2].tolist(), edges[1::2].tolist()):
-                    found(x[2], x[3], x[5] + f, x[5] + t)
-            sorting.clear()
-            held = 0
-
-        group: list[tuple] = []
-        key = last = None
-        crowded = False
-
-        def close():
-            """What is held of a key: stretches that repeat as a whole are found already, but others may share windows with them."""
-            nonlocal held
-            if len(group) > 1:
-                size = sum(len(x[8]) for x in group)
-                if held + size > SORTED_BYTES:
-                    sort()
-                sorting.extend(group)
-                held += size
-            group.clear()
-
         for batch in it:
             for x in zip(*(c.to_pylist() for c in batch.columns)):
-                if x[0] != key:
-                    close()
-                    key, last, crowded = x[0], None, False
-                whole = x[4]
-                if last is not None and x[1] == last[1] and x[8] == last[8]:
-                    whole = True
-                    if not last[4] and not last[9]:
-                        found(last[2], last[3], last[5], last[5] + last[7])
-                        last = (*last[:9], True)
-                    found(x[2], x[3], x[5], x[5] + x[7])
-                    continue
-                if whole:
-                    found(x[2], x[3], x[5], x[5] + x[7])
-                last = (*x, whole)
-                if crowded:
-                    split(x)
-                else:
-                    group.append(x)
-                    if len(group) > CROWD and finer is not None:
-                        crowded = True
-                        for y in group:
-                            split(y)
-                        group.clear()
-                if len(rows) >= 20_000:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
-                    rows.clear()
-        close()
-        sort()
-        if rows:
-            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), kinds)], names)
-
-    return work, _FOUND + ", " + ", ".join(f"_{x}" for x in _PIECE.split(", "))
+                if held > SORTED_BYTES and x[0] != sorting[-1][0]:
+                    yield sort(sorting)
+                    sorting, held = [], 0
+                sorting.append(x)
+                held += len(x[4])
+        if sorting:
+            yield sort(sorting)
+
+    return work
 
 
 def _keyed(df: DataFrame, text_col: str) -> DataFrame:
@@ -299,46 +241,32 @@ def _keyed(df: DataFrame, text_col: str) -> DataFrame:
     return df.select(F.xxhash64(F.lit(0), *plain).alias("d"), F.xxhash64(text).alias("k"), F.octet_length(text).alias("nb"), text.alias("text"))
 
 
-def repeated_spans(df: DataFrame, text_col: str = "text", words: int | None = None) -> DataFrame:
+def repeated_spans(df: DataFrame, text_col: str = "text", words: int | None = None, length: int = LENGTH) -> DataFrame:
     """(k, nb, spans): for each text with a repeated string, by hash and byte length, the ranges that are covered.
 
     spans is an array of (first, last, worded) with last excluded; ranges may overlap. They count bytes, or words where `worded`: with
     words, runs of so many words that stand anywhere else are found too, whatever their bytes and the white space between.
-    Equal texts share one row, so a group of copies is one row here however large it is.
+    Equal texts share one row, so a group of copies is one row here however large it is. An empty table gives an empty result.
     """
-    long = _keyed(df, text_col).where(F.col("nb") >= (min(LENGTH, 2 * words - 1) if words else LENGTH))
-    owners = long.mapInArrow(_owners(words), _OWNED + ", worded boolean")
+    if length < 2 or words is not None and words < 2:
+        raise ValueError("strings of two bytes or words at least")
+    long = _keyed(df, text_col).where(F.col("nb") >= (min(length, 2 * words - 1) if words else length))
+    owners = long.mapInArrow(_owners(words, length), _OWNED + ", worded boolean")
     seen = owners.groupBy("owner").agg(F.count("*").alias("n"), F.min("stretch").alias("a"), F.max("stretch").alias("b")).where("n > 1")
-    again = settle(owners.join(seen.select("owner", F.expr("a = b").alias("alike")), "owner"), "owners")
+    seen = settle(seen.select("owner", F.expr("a = b").alias("alike"), (F.col("n") > CROWD).alias("crowd")), "seen")
+    again = settle(owners.join(seen, "owner"), "owners")
     whole = again.where("alike").select("k", "nb", "worded", F.col("start").alias("first"), F.expr("start + windows").alias("last"))
 
     apart = again.where("not alike")
-    distinct = apart.groupBy("owner", "stretch").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "nb", "start")).alias("r"), F.min("windows").alias("windows"), F.min("place").alias("place"), F.bool_or("worded").alias("worded"))
-    asked = distinct.groupBy("r.d", "r.k", "r.nb").agg(F.collect_list(F.struct("owner", "stretch", "n", "r.start", "windows", "place", "worded")).alias("asked"))
-    pieces = long.join(asked, ["d", "k", "nb"]).select("text", "asked").mapInArrow(_cut_requests(words), _PIECE + ", grams array<bigint>")
-    worded = None
-    if words:
-        pieces = settle(pieces, "pieces")
-        worded = _repeated_windows(pieces.where("grams is not null"))
-        pieces = pieces.where("grams is null")
-    pieces = pieces.drop("grams")
-    found, width = None, None
-    while True:
-        work, schema = _compare(width)
-        dealt = pieces.repartition("key").sortWithinPartitions("key", "hash")
-        out = settle(dealt.mapInArrow(work, schema), "windows")
-        part = out.where("owner is not null").select("owner", "stretch", "first", "last")
-        found = part if found is None else found.unionAll(part)
-        width = SPLITS[0] if width is None else next((w for w in SPLITS if w < width), None)
-        crowd = out.where("_key is not null")
-        if width is None or crowd.isEmpty():
-            break
-        pieces = crowd.select(*(F.col(f"_{x.split()[0]}").alias(x.split()[0]) for x in _PIECE.split(", ")))
-    if worded is not None:
-        found = found.unionAll(worded)
+    distinct = apart.groupBy("owner", "stretch").agg(F.count("*").alias("n"), F.min(F.struct("d", "k", "nb", "start")).alias("r"), F.min("windows").alias("windows"), F.bool_or("worded").alias("worded"), F.bool_or("crowd").alias("crowd"))
+    asked = distinct.groupBy("r.d", "r.k", "r.nb").agg(F.collect_list(F.struct("owner", "stretch", "n", "r.start", "windows", "worded", "crowd")).alias("asked"))
+    pieces = settle(long.join(asked, ["d", "k", "nb"]).select("text", "asked").mapInArrow(_cut_requests(words, length), _PIECE), "pieces")
+    sorted_ = pieces.where("bytes is not null").repartition("owner").sortWithinPartitions("owner").mapInArrow(_compare(length), _FOUND)
+    found = settle(sorted_.unionAll(_counted(pieces.where("grams is not null"))), "found")
     some = apart.join(found, ["owner", "stretch"]).select("k", "nb", "worded", (F.col("start") + F.col("first")).alias("first"), (F.col("start") + F.col("last")).alias("last"))
     spans = whole.unionAll(some).distinct()
-    return spans.groupBy("k", "nb").agg(F.collect_list(F.struct("first", (F.col("last") + F.when(F.col("worded"), (words or 1) - 1).otherwise(LENGTH - 1)).alias("last"), "worded")).alias("spans"))
+    reach = F.when(F.col("worded"), (words or 1) - 1).otherwise(length - 1)
+    return spans.groupBy("k", "nb").agg(F.collect_list(F.struct("first", (F.col("last") + reach).alias("last"), "worded")).alias("spans"))
 
 
 def in_bytes(text: bytes, spans: list[dict] | None) -> list[dict] | None:
@@ -359,32 +287,38 @@ def merge_spans(spans: list[dict] | None) -> list[tuple[int, int]]:
     return out
 
 
-def _with_spans(df: DataFrame, text_col: str, columns: list, words: int | None = None) -> DataFrame:
+def _with_spans(df: DataFrame, text_col: str, columns: list, words: int | None, length: int) -> DataFrame:
     """The columns, and the array of spans of each row's text behind them."""
-    spans = settle(repeated_spans(df, text_col, words), "spans")
+    spans = settle(repeated_spans(df, text_col, words, length), "spans")
     text = F.coalesce(F.col(text_col), F.lit(""))
     rows = df.select(F.struct(*columns).alias("row"), F.xxhash64(text).alias("k"), F.octet_length(text).alias("nb"))
     return rows.join(spans, ["k", "nb"], "left").select("row.*", F.col("spans").alias(fresh(df, "spans")[0]))
 
 
-def removal_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of each row of df.
+def removal_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int | None = None, length: int = LENGTH) -> DataFrame:
+    """(doc_id, n_bytes, n_removed, n_spans, kept_sha256) of each row of df; with words also n_passages, passage_words.
 
-    Removed is each byte covered by a string of LENGTH bytes that also starts anywhere else in the table; rows with equal ids or equal
-    texts are different places. Null texts are empty, texts shorter than LENGTH lose nothing; an empty table gives an empty result.
+    Removed is each byte covered by a string of `length` bytes that also starts anywhere else in the table; rows with equal ids or equal
+    texts are different places. n_passages and passage_words report, beside what is removed, the maximal runs of words, and the words
+    in them, that are covered by runs of `words` words standing anywhere else. Null texts are empty, shorter texts lose nothing, null ids are kept; an empty table gives an
+    empty result.
     """
-    joined = _with_spans(df, text_col, [F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")])
+    joined = _with_spans(df, text_col, [F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text")], words, length)
+    counts = ["n_bytes", "n_removed", "n_spans", *(["n_passages", "passage_words"] if words else [])]
+    out = [*counts[:3], "kept_sha256", *counts[3:]]
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in it:
-            columns: list[list] = [[], [], [], []]
+            columns: dict[str, list] = {c: [] for c in out}
             for text, spans in zip(batch.column("text").cast(pa.binary()).to_pylist(), batch.column(batch.num_columns - 1).to_pylist()):
-                runs = merge_spans(spans)
-                for column, x in zip(columns, (len(text), sum(b - a for a, b in runs), len(runs), hashlib.sha256(_without(text, runs)).hexdigest())):
-                    column.append(x)
-            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(c, pa.int64()) for c in columns[:3]), pa.array(columns[3], pa.string())], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
+                runs, worded = (merge_spans([x for x in spans or () if x["worded"] == kind]) for kind in (False, True))
+                values = len(text), sum(b - a for a, b in runs), len(runs), len(worded), sum(b - a for a, b in worded)
+                for c, x in (*zip(counts, values), ("kept_sha256", hashlib.sha256(_without(text, runs)).hexdigest())):
+                    columns[c].append(x)
+            yield pa.RecordBatch.from_arrays([batch.column("doc_id"), *(pa.array(columns[c], pa.string() if c == "kept_sha256" else pa.int64()) for c in out)], ["doc_id", *out])
 
-    return joined.mapInArrow(work, f"doc_id {joined.schema['doc_id'].dataType.simpleString()}, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string")
+    kinds = ", ".join(f"{c} {'string' if c == 'kept_sha256' else 'bigint'}" for c in out)
+    return joined.mapInArrow(work, f"doc_id {joined.schema['doc_id'].dataType.simpleString()}, {kinds}")
 
 
 def _without(text: bytes, runs: list[tuple[int, int]]) -> bytes:
@@ -392,10 +326,12 @@ def _without(text: bytes, runs: list[tuple[int, int]]) -> bytes:
     return b"".join(text[a:b] for a, b in zip(ends, [*(a for a, _ in runs), len(text)]))
 
 
-def remove_repeats(df: DataFrame, text_col: str = "text", words: int | None = None) -> DataFrame:
-    """df with the repeated strings of LENGTH bytes, and of so many words where given, taken out of its texts; a character of which a byte goes is left out as a whole. Null texts stay null."""
+def remove_repeats(df: DataFrame, text_col: str = "text", words: int | None = None, length: int = LENGTH) -> DataFrame:
+    """df with the repeated strings of `length` bytes, and of so many words where given, taken out of its texts; a character of which a byte
+    goes is left out as a whole. All places go, the first one too. Null texts stay null, texts that lose all stay as empty ones, other columns are
+    kept whatever their names, rows with equal texts lose all of them; an empty table stays empty."""
     names = df.columns
-    joined = _with_spans(df, text_col, [F.col(f"`{c}`") for c in names], words)
+    joined = _with_spans(df, text_col, [F.col(f"`{c}`") for c in names], words, length)
     at = names.index(text_col)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:

@@ -98,3 +98,14 @@ def licenses(text):
     found = [(i, label) for p, label in PHRASES.items() for q in [p.split()] for i in range(len(words) - len(q) + 1) if words[i : i + len(q)] == q]
     places = [i for i, _ in found]
     return len(words), len(found), min(places, default=None), max(places, default=None), ",".join(sorted({x for _, x in found}))
+
+
+def passage_runs(texts, n=51):
+    """(number, words) of the maximal runs of words in each text that runs of n words standing anywhere else cover."""
+    split = [WORD.findall(t or "") for t in texts]
+    seen = Counter(tuple(w[i : i + n]) for w in split for i in range(len(w) - n + 1))
+    out = []
+    for w in split:
+        starts = [i for i in range(len(w) - n + 1) if seen[tuple(w[i : i + n])] > 1]
+        out.append((sum(i == 0 or a > starts[i - 1] + n for i, a in enumerate(starts)), len({k for a in starts for k in range(a, a + n)})))
+    return out

@@ -7,7 +7,7 @@ import numpy as np
 from gridjoin import _tokenizer_assets as P
 import pytest
 import tiktoken
-from brute import PHRASES, components, frequent, licenses, quality, repeats, simhash, verdict, without_frequent
+from brute import PHRASES, components, frequent, licenses, quality, passage_runs, repeats, simhash, verdict, without_frequent
 from pyspark.sql import functions as F
 from tokenizers import Tokenizer
 
@@ -242,10 +242,10 @@ def test_repeated_bytes(spark, odd, small, crowd, monkeypatch):
     monkeypatch.setattr(suffix_dedup, "CROWD", crowd)
     for rows, docs in both(spark, odd, small, "op9_suffix_array_dedup"):
         want = []
-        for (i, t, _), runs in zip(docs, repeats([t for _, t, _ in docs])):
+        for (i, t, _), runs, passages in zip(docs, repeats([t for _, t, _ in docs]), passage_runs([t for _, t, _ in docs])):
             b, ends = (t or "").encode(), [0, *(y for _, y in runs)]
             kept = b"".join(b[x:y] for x, y in zip(ends, [*(x for x, _ in runs), len(b)]))
-            want.append(key((i, len(b), len(b) - len(kept), len(runs), hashlib.sha256(kept).hexdigest())))
+            want.append(key((i, len(b), len(b) - len(kept), len(runs), hashlib.sha256(kept).hexdigest(), *passages)))
         assert sorted(map(key, rows)) == sorted(want)
     df = spark.read.parquet(f"{odd[0]}/documents.parquet")
     assert suffix_dedup.remove_repeats(df).columns == df.columns and suffix_dedup.remove_repeats(df).count() == len(docs)
