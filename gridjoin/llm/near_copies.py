@@ -18,7 +18,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm.common import text_bytes
+from gridjoin.llm.common import slices, text_bytes
 from gridjoin.llm.simhash import majority, ring_holds
 from gridjoin.mining.components import connect
 from gridjoin.runtime import settle
@@ -88,20 +88,20 @@ def _digest(grams: np.ndarray) -> int:
 
 
 def _sketches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in it:
+    for batch in slices(it):
         sets = [shingles(t) for t in text_bytes(batch)]
         lists = [pa.array([f(s) for s in sets], pa.list_(pa.int64())) for f in (prints, bands)]
         yield pa.RecordBatch.from_arrays([batch.column("h"), pa.array(map(_digest, sets), pa.int64()), *lists], ["h", "s", "fp", "bands"])
 
 
 def _sets(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in it:
+    for batch in slices(it):
         sets = [shingles(t) for t in text_bytes(batch)]
         yield pa.RecordBatch.from_arrays([pa.array(map(_digest, sets), pa.int64()), pa.array([s.tobytes() for s in sets], pa.binary())], ["s", "grams"])
 
 
 def _linked(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in it:
+    for batch in slices(it):
         x, y = ([np.frombuffer(g, np.uint64) for g in batch.column(c).to_pylist()] for c in ("x", "y"))
         near = pa.array([similarity(p, q) >= SIMILARITY for p, q in zip(x, y)], pa.bool_())
         yield pa.RecordBatch.from_arrays([batch.column("a"), batch.column("b")], ["a", "b"]).filter(near)

@@ -11,7 +11,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from gridjoin.llm.common import fresh, text_bytes
+from gridjoin.llm.common import fresh, slices, text_bytes
 from gridjoin.llm.near_copies import hash_of, text_groups
 from gridjoin.runtime import settle
 
@@ -62,7 +62,7 @@ def _measured(df: DataFrame, id_col: str, text_col: str, host_col: str) -> DataF
     schema = "row_id bigint, key bigint, h bigint, doc_id {}, host string, n_words bigint, word_chars bigint, n_symbols bigint, n_dup_lines bigint, n_repeat_words bigint, lines array<bigint>, line_words array<int>"
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
+        for batch in slices(it):
             stats, lines, words = [], [], []
             for text in text_bytes(batch):
                 stats.append(word_statistics(text))
@@ -135,7 +135,7 @@ def clean(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_co
     names, at = df.columns, df.columns.index(text_col)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
+        for batch in slices(it):
             columns = list(batch.columns)
             cuts = columns.pop().to_pylist()
             if any(cuts):

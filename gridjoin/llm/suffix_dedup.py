@@ -31,7 +31,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql.types import AtomicType
 
-from gridjoin.llm.common import fresh
+from gridjoin.llm.common import fresh, slices
 from gridjoin.llm.suffixes import repeated_starts
 from gridjoin.runtime import settle
 
@@ -84,7 +84,7 @@ def _sliding_min(x: np.ndarray, width: int) -> np.ndarray:
 
 
 def stretches(data: np.ndarray, parts: list[tuple[int, int]], length: int = LENGTH, gram: int = GRAM) -> tuple[np.ndarray, ...]:
-    """Of windows that start in parts of a chunk (start, number of windows): part, first window, number of windows, place of the owner, hash of the owner, hash of the stretch."""
+    """Of windows that start in parts of a chunk (start, number of windows): part, first window, number of windows, hash of the owner, hash of the stretch."""
     hashes = _Hashes(data)
     keys = hashes.grams(gram)
     keys &= ~_MASK
@@ -99,7 +99,7 @@ def stretches(data: np.ndarray, parts: list[tuple[int, int]], length: int = LENG
     raw, unit = memoryview(np.ascontiguousarray(data)).cast("B"), data.itemsize
     ends = (begin + windows + length - 1) * unit
     whole = np.fromiter((xxhash.xxh3_64_intdigest(raw[a:b]) for a, b in zip((begin * unit).tolist(), ends.tolist())), np.uint64, len(begin))
-    return part[first], begin, windows, own, hashes.of(own, own + gram), whole
+    return part[first], begin, windows, hashes.of(own, own + gram), whole
 
 
 def _chunks(sizes: np.ndarray, length: int = LENGTH) -> Iterator[list[tuple[int, int, int]]]:
@@ -133,13 +133,13 @@ def _owned(data: np.ndarray, offsets: np.ndarray, who: list[np.ndarray], length:
         lengths = [m + length - 1 for _, _, m in blocks]
         chunk = np.concatenate([data[offsets[k] + a : offsets[k] + a + n] for (k, a, _), n in zip(blocks, lengths)])
         at = np.concatenate([[0], np.cumsum(lengths)[:-1]])
-        part, begin, windows, own, owner, stretch = stretches(chunk, [(int(s), m) for s, (_, _, m) in zip(at, blocks)], length, gram)
+        part, begin, windows, owner, stretch = stretches(chunk, [(int(s), m) for s, (_, _, m) in zip(at, blocks)], length, gram)
         text = np.array([k for k, _, _ in blocks])[part]
         start = begin - at[part] + np.array([a for _, a, _ in blocks])[part]
-        yield [owner.view(np.int64), stretch.view(np.int64), *(w[text] for w in who), start, windows.astype(np.int32), (own - begin).astype(np.int32)]
+        yield [owner.view(np.int64), stretch.view(np.int64), *(w[text] for w in who), start.astype(np.int32), windows.astype(np.int32)]
 
 
-_OWNED = "owner bigint, stretch bigint, d bigint, k bigint, nb int, start bigint, windows int, place int"
+_OWNED = "owner bigint, stretch bigint, d bigint, k bigint, nb int, start int, windows int"
 
 
 def _owners(words: int | None, length: int):
@@ -171,7 +171,7 @@ def _cut_requests(words: int | None, length: int):
     kinds = [pa.int64(), pa.int64(), pa.bool_(), pa.int32(), pa.binary(), pa.list_(pa.int64())]
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
+        for batch in slices(it):
             data, offsets = _binary(batch.column("text"))
             rows: list[list] = [[] for _ in names]
             for k, asked in enumerate(batch.column("asked").to_pylist()):
@@ -201,11 +201,44 @@ def _counted(pieces: DataFrame) -> DataFrame:
     return hits.groupBy("owner", "stretch", "run").agg(F.min("first").alias("first"), (F.max("first") + 1).alias("last")).select("owner", "stretch", "first", "last")
 
 
+def _promising(pieces: list[tuple], length: int) -> list[tuple]:
+    """_PIECE rows, cut down to the windows that may repeat, with the first of them behind: from the first to the last whose hash is there
+    again under their owner, or all where the stretch is. Windows that repeat have equal hashes, so none is lost."""
+    sizes = np.array([len(x[4]) for x in pieces])
+    windows = np.array([x[3] for x in pieces])
+    at = np.cumsum(sizes) - sizes
+    hashes = _Hashes(np.frombuffer(b"".join(x[4] for x in pieces), np.uint8)).grams(length)
+    base = np.cumsum(windows) - windows
+    own = np.repeat(np.arange(len(pieces)), windows)
+    here = hashes[np.repeat(at - base, windows) + np.arange(windows.sum())]
+    owner = np.array([x[0] for x in pieces]).view(np.uint64)
+    here = (here ^ owner[own]) * np.uint64(0xD6E8FEB86659FD93)
+    order = np.argsort(here)
+    equal = here[order[1:]] == here[order[:-1]]
+    again = np.zeros(len(here), bool)
+    again[order[1:][equal]] = True
+    again[order[:-1][equal]] = True
+    hits = np.flatnonzero(again)
+    first, last = np.full(len(pieces), -1), np.zeros(len(pieces), int)
+    first[own[hits[::-1]]] = (hits - base[own[hits]])[::-1]
+    last[own[hits]] = hits - base[own[hits]]
+    out = []
+    for x, a, b in zip(pieces, first.tolist(), last.tolist()):
+        if x[2]:
+            a, b = 0, x[3] - 1
+        if a >= 0:
+            out.append((*x[:3], b - a + 1, x[4][a : b + length], a))
+    return out
+
+
 def _compare(length: int):
     """Rows of _PIECE sorted by owner -> _FOUND rows, by suffix sorting the stretches of some owners at a time."""
     names, kinds = [x.split()[0] for x in _FOUND.split(", ")], [pa.int64(), pa.int64(), pa.int32(), pa.int32()]
 
     def sort(sorting: list[tuple]) -> pa.RecordBatch:
+        sorting = _promising(sorting, length)
+        if not sorting:
+            return pa.RecordBatch.from_arrays([pa.array([], t) for t in kinds], names)
         text = np.frombuffer(b"".join(x[4] for x in sorting), np.uint8)
         at = np.concatenate([[0], np.cumsum([len(x[4]) for x in sorting])[:-1]])
         windows = np.array([x[3] for x in sorting])
@@ -215,7 +248,7 @@ def _compare(length: int):
         rows = []
         for x, a in zip(sorting, at):
             edges = np.flatnonzero(np.diff(np.r_[False, again[a : a + x[3]] | x[2], False].astype(np.int8))).tolist()
-            rows.extend((x[0], x[1], f, t) for f, t in zip(edges[::2], edges[1::2]))
+            rows.extend((x[0], x[1], x[5] + f, x[5] + t) for f, t in zip(edges[::2], edges[1::2]))
         return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows) if rows else [()] * 4, kinds)], names)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -251,7 +284,7 @@ def repeated_spans(df: DataFrame, text_col: str = "text", words: int | None = No
     if length < 2 or words is not None and words < 2:
         raise ValueError("strings of two bytes or words at least")
     long = _keyed(df, text_col).where(F.col("nb") >= (min(length, 2 * words - 1) if words else length))
-    owners = long.mapInArrow(_owners(words, length), _OWNED + ", worded boolean")
+    owners = settle(long.mapInArrow(_owners(words, length), _OWNED + ", worded boolean"), "owned")
     seen = owners.groupBy("owner").agg(F.count("*").alias("n"), F.min("stretch").alias("a"), F.max("stretch").alias("b")).where("n > 1")
     seen = settle(seen.select("owner", F.expr("a = b").alias("alike"), (F.col("n") > CROWD).alias("crowd")), "seen")
     again = settle(owners.join(seen, "owner"), "owners")
@@ -308,7 +341,7 @@ def removal_report(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     out = [*counts[:3], "kept_sha256", *counts[3:]]
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
+        for batch in slices(it):
             columns: dict[str, list] = {c: [] for c in out}
             for text, spans in zip(batch.column("text").cast(pa.binary()).to_pylist(), batch.column(batch.num_columns - 1).to_pylist()):
                 runs, worded = (merge_spans([x for x in spans or () if x["worded"] == kind]) for kind in (False, True))
@@ -335,7 +368,7 @@ def remove_repeats(df: DataFrame, text_col: str = "text", words: int | None = No
     at = names.index(text_col)
 
     def work(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in it:
+        for batch in slices(it):
             columns = batch.columns[: len(names)]
             spans = batch.column(batch.num_columns - 1).to_pylist()
             if any(spans):
