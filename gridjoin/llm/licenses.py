@@ -7,6 +7,8 @@ import json
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from gridjoin.llm.license_rules import RULES
+
 #: Fixed values of the base scan: phrase and label.
 BASE = {"gnu general public license": "gpl", "apache license": "apache", "cc by": "cc-by", "mit license": "mit"}
 #: Between words stand ASCII characters that are neither letters nor digits.
@@ -53,50 +55,54 @@ FORMS = (
     ("(?:licensed|released|distributed|available|published|provided|covered) under (?:the )?(?:terms of )?(?:the )?", False, 0.8),
     ("", False, 0.6),
 )
-#: Rules without a family: pattern, keyword, label, confidence.
-OTHERS = (
-    ("permission is hereby granted free of charge to any person obtaining a copy", "hereby", "mit", 1.0),
-    ("redistribution and use in source and binary forms with or without modification are permitted", "redistribution", "bsd", 1.0),
-    ("permission to use copy modify and or distribute this software for any purpose", "modify", "isc", 1.0),
-    ("this is free and unencumbered software released into the public domain", "unencumbered", "unlicense", 1.0),
-    ("(?:released|dedicated|placed) (?:in|into|to) the public domain", "domain", "public-domain", 0.9),
-    ("in the public domain", "domain", "public-domain", 0.6),
-    ("all rights reserved", "reserved", "proprietary", 0.6),
-    ("(?:or|and) any later version", "later", "or-later", 0.5),
-)
+#: Words that too many names share to tell one from another.
+_SHARED = frozenset("license licence public software open free general the of and to you want".split())
+
+
+def _keyword(name: str) -> str:
+    """A word of the name, the longest that few other names have."""
+    return max(name.split(), key=lambda w: (w not in _SHARED, len(w)))
 
 
 def rules() -> list[tuple[int, str, str, str, float]]:
-    """(priority, keyword, pattern, label, confidence) of all rules, the most telling first. Patterns apply to words with
-    one blank before and behind each; a version may be written with or without its last zero, or with a v."""
-    out = []
+    """(priority, keyword, pattern, label, confidence) of all rules: those written by hand, then names with versions, then names alone. Patterns apply to words
+    with one blank before and behind each; a version may be written with or without its last zero, or with a v. Each match has a
+    word that starts with the keyword."""
+    out = [(keyword, pattern, label, confidence) for label, confidence, keyword, pattern in RULES]
     for before, versioned, confidence in FORMS:
         for label, names, versions in FAMILIES:
             for name in names:
-                keyword = max(name.split(), key=len)
+                keyword = "spdx" if before.startswith("spdx") else _keyword(name)
                 if not versioned:
                     out.append((keyword, f"{before}{name}", label, confidence))
                     continue
                 for version in versions:
                     first, last = version.split()
                     if last == "clause":
-                        out.append((keyword, f"{before}(?:bsd {version}(?: licen[cs]e)?|{version} bsd(?: licen[cs]e)?)", f"{label}-{first}-clause", confidence))
+                        out.append(("spdx" if keyword == "spdx" else "bsd", f"{before}(?:bsd {version}(?: licen[cs]e)?|{version} bsd(?: licen[cs]e)?)", f"{label}-{first}-clause", confidence))
                     else:
                         out.append((keyword, f"{before}{name}(?: version)? v?{first}{'(?: 0)?' if last == '0' else ' ' + last}(?: (?:or|and) (?:any )?later(?: version)?)?", f"{label}-{first}.{last}", confidence))
-    out = list(dict.fromkeys(out)) + [(k, p, label, c) for p, k, label, c in OTHERS]
-    return [(i, keyword, f"(?<= ){pattern}(?= )", label, confidence) for i, (keyword, pattern, label, confidence) in enumerate(out)]
+    # A pattern of several alternatives needs brackets between the blanks around it.
+    return [(i, keyword, f"(?<= )(?:{pattern})(?= )", label, confidence) for i, (keyword, pattern, label, confidence) in enumerate(dict.fromkeys(out))]
 
 
 def _hits(words: Column, table: Column) -> Column:
-    """array<struct<first, last, rule, label, confidence>>: where the rules of the table match in the padded words, last as a negative number so that sorting puts longer ones first."""
+    """array<struct<first, last, rule, label, confidence>>: the words where the rules of the table match, last (excluded) as a negative number so
+    that sorting puts longer ones first.
+
+    A rule's matches get a mark before and behind them, and the marks' words are their places: one pass over the words, however many matches."""
+    opened, closed = F.lit("\x01"), F.lit("\x02")
+
+    def marked(parts: Column, mark: Column, test, shift: int) -> Column:
+        return F.filter(F.transform(parts, lambda w, i: F.when(test(w, mark), i + shift).otherwise(-1)), lambda i: i >= 0)
 
     def matches(rule: Column) -> Column:
-        texts = F.regexp_extract_all(words, rule.pattern, F.lit(0))
-        gaps = F.split(words, rule.pattern)
-        first = lambda i: F.length(F.array_join(F.slice(gaps, 1, i + 1), "")) + F.length(F.array_join(F.slice(texts, 1, i), ""))
-        return F.transform(texts, lambda m, i: F.struct(first(i).alias("first"), (-first(i) - F.length(m)).alias("last"), rule.rule.alias("rule"), rule.label.alias("label"), rule.confidence.alias("confidence")))
+        parts = F.split(F.trim(F.regexp_replace(words, rule.pattern, F.lit("\x01$0\x02"))), " ")
+        spans = F.arrays_zip(marked(parts, opened, F.startswith, 0).alias("a"), marked(parts, closed, F.endswith, 1).alias("z"))
+        return F.transform(spans, lambda x: F.struct(x["a"].alias("first"), (-x["z"]).alias("last"), rule.rule.alias("rule"), rule.label.alias("label"), rule.confidence.alias("confidence")))
 
-    return F.flatten(F.transform(F.filter(table, lambda r: F.contains(words, r.keyword)), matches))
+    near = F.flatten(F.transform(F.filter(table, lambda k: F.contains(words, k.keyword)), lambda k: k.rules))
+    return F.flatten(F.transform(F.filter(near, lambda r: F.rlike(words, r.pattern)), matches))
 
 
 def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -105,15 +111,16 @@ def scan(df: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataF
     Words are lower-cased in A-Z. Base: all places where the words of a BASE phrase stand one after the other. Texts with a keyword go
     through the rules; of their hits, one inside another (or at the same place, of lower priority) is
     suppressed. labels are those of the base and of the remaining hits, score is the highest confidence among them (0.6
-    for a base phrase), 0 without any. A null text has no words; all is narrow, nothing is exchanged.
+    for a base phrase), 0 without any. A null or empty text has no words; ids that are null or repeated are kept, other columns left out; all is
+    narrow, nothing is exchanged, and an empty table gives an empty result.
     """
     ruled = rules()
-    told = json.dumps([{"rule": i, "keyword": f" {k}", "pattern": p, "label": x, "confidence": c} for i, k, p, x, c in ruled])
-    table = F.from_json(F.lit(told), "array<struct<rule int, keyword string, pattern string, label string, confidence double>>")
-    keywords = sorted({k for _, k, *_ in ruled} | {"cc"})
+    keywords = sorted({k for _, k, *_ in ruled})
+    told = [{"keyword": f" {w}", "rules": [{"rule": i, "pattern": p, "label": x, "confidence": c} for i, k, p, x, c in ruled if k == w]} for w in keywords]
+    table = F.from_json(F.lit(json.dumps(told)), "array<struct<keyword string, rules array<struct<rule int, pattern string, label string, confidence double>>>>")
     docs = df.select(F.col(id_col).alias("doc_id"), F.trim(F.regexp_replace(F.coalesce(F.col(text_col), F.lit("")), SEPARATORS, " ")).alias("plain"))
     n_words = F.when(F.col("plain") == "", 0).otherwise(F.length("plain") - F.length(F.replace("plain", F.lit(" "), F.lit(""))) + 1).cast("bigint")
-    gate = F.col("plain").rlike(r"(?i)(?<![^ ])(?:" + "|".join(keywords) + ")")
+    gate = F.col("plain").rlike(r"(?i)(?<![^ ])(?:" + "|".join(sorted({*keywords, *(p.split()[0] for p in BASE)})) + ")")
     upper, lower = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
     docs = docs.select("doc_id", n_words.alias("n_words"), F.when(gate, F.concat(F.lit(" "), F.translate("plain", upper, lower), F.lit(" "))).alias("words"))
     base = "(?<= )(?:" + "|".join(BASE) + ")(?= )"

@@ -13,7 +13,7 @@ _WORD = r"[^\x20\x09-\x0D]+"
 def licenses() -> str:
     """Rules apply to words with two blanks between them, and take one blank on either side: what lookaround does in the operator."""
     phrases = ", ".join(f"({p.split()}, '{label}')" for p, label in BASE.items())
-    ruled = ", ".join(f"({i}, ' {keyword}', ' ' || '{p[6:-5].replace(' ', '  ')}' || ' ', '{label}', {c}::DOUBLE)" for i, keyword, p, label, c in rules())
+    ruled = ", ".join(f"({i}, ' {keyword}', ' ' || '(?:{p[9:-6].replace(' ', '  ')})' || ' ', '{label}', {c}::DOUBLE)" for i, keyword, p, label, c in rules())
     keywords = "|".join(sorted({keyword for _, keyword, *_ in rules()}))
     return f"""
 WITH docs AS MATERIALIZED (
