@@ -27,7 +27,7 @@ def op3_token_id_files(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_two_pass_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
-    done = sharding.shuffle_into_shards(load_table(spark, sf_dir, "documents"), shards=40)
+    done = sharding.write_shards(load_table(spark, sf_dir, "documents"), shared_path(spark, "shards"), shards=40)
     text = F.coalesce(F.col("text"), F.lit(""))
     return done.select("doc_id", (F.octet_length(text) + 16).cast("bigint").alias("size"), F.crc32(F.encode(text, "UTF-8")).alias("text_crc32"), F.lit("rows").alias("law"), F.col("_shard").alias("shard"), F.col("_slot").alias("slot"), F.lit(None).cast("int").alias("grown_shard"))
 

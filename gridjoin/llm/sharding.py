@@ -26,13 +26,13 @@ def shuffle_into_shards(df: DataFrame, shards: int = 40, seed: int = 1, id_col:
     place = F.monotonically_increasing_id()
     df = df.drop("_shard", "_slot", "_rank", "_bucket")
     rows = df.select(F.struct(F.xxhash64(F.lit(seed), id_col, text_col).alias("hash"), place.alias("place"), F.struct(*[F.col(f"`{c}`") for c in df.columns]).alias("row")).alias("_item"))
-    rows = rows.withColumn("_bucket", F.pmod(F.xxhash64("_item.hash", "_item.place"), F.lit(buckets)).cast("long"))
+    rows = rows.withColumn("_bucket", F.pmod(F.xxhash64("_item.hash", "_item.place"), F.lit(buckets)).cast("int"))
     counts, at, first = sorted(tuple(r) for r in rows.groupBy("_bucket").count().collect()), 0, []
     for bucket, count in counts:
         first.append((bucket, at))
         at += count
-    bases = df.sparkSession.createDataFrame(first or [(0, 0)], "_bucket bigint, _first bigint")
-    held = rows.repartition(buckets, "_bucket").groupBy("_bucket").agg(F.sort_array(F.collect_list("_item")).alias("_items"))
+    bases = df.sparkSession.createDataFrame(first or [(0, 0)], "_bucket int, _first bigint")
+    held = rows.repartitionById(buckets, "_bucket").groupBy("_bucket").agg(F.sort_array(F.collect_list("_item")).alias("_items"))
     mixed = held.join(F.broadcast(bases), "_bucket").select("_bucket", "_first", F.posexplode(F.shuffle("_items", F.lit(seed))).alias("_at", "_item"))
     ranked = mixed.select("_item.row.*", (F.col("_first") + F.col("_at")).alias("_rank"), "_bucket")
     ranked = ranked.withColumn("_shard", F.expr(f"int(_rank * {shards} div {n})"))
@@ -40,7 +40,8 @@ def shuffle_into_shards(df: DataFrame, shards: int = 40, seed: int = 1, id_col:
 
 
 def write_shards(df: DataFrame, path: str, shards: int = 40, seed: int = 1, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Writes df, shuffled, as Parquet under path/_shard=k in the order of _slot, and returns what is there."""
-    done = shuffle_into_shards(df, shards, seed, id_col, text_col)
-    done.repartitionByRange("_rank").sortWithinPartitions("_rank").drop("_bucket").write.partitionBy("_shard").parquet(path)
-    return df.sparkSession.read.parquet(path)
+    """Writes df, shuffled, as Parquet under path/_shard=k, and returns what is there. Each task writes its buckets where it shuffled them, in the order of
+    _slot: a bucket is a run of slots of one shard, or of a few. Nulls, repeated rows and empty tables as in shuffle_into_shards."""
+    done = shuffle_into_shards(df, shards, seed, id_col, text_col).drop("_bucket")
+    done.sortWithinPartitions("_shard", "_slot").write.partitionBy("_shard").parquet(path)
+    return df.sparkSession.read.schema(done.schema).parquet(path).select(done.columns)
