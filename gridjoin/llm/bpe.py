@@ -22,6 +22,10 @@ _ODD = _ODD_ASCII + "\x85\xa0                　
 _RUNS = ("  ", " \n", "\n ", "\n\n")
 
 
+# Fixed value: the pattern of byte-level files, for which `pieces` cuts where no match can cross.
+CUTTABLE = r"'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"
+
+
 def pieces(text: str) -> list[str] | None:
     """The text cut before each blank and around each line feed, where no match of a byte-level pattern
     (words with one blank before them, or runs of white space) can cross a cut; None where one might."""
@@ -45,7 +49,7 @@ class SegmentTreeBPE:
     """
 
     def __init__(self, ranks: dict[bytes, int], pattern: str):
-        self.ranks, self.pattern = ranks, regex.compile(pattern)
+        self.ranks, self.pattern, self.cuttable = ranks, regex.compile(pattern), pattern == CUTTABLE
         self.vocabulary = {i: b for b, i in ranks.items()}
         self.words: dict[str, tuple[int, ...]] = {}
         self.cut: dict[str, tuple[int, ...]] = {}
@@ -118,7 +122,7 @@ class SegmentTreeBPE:
         return self._word(found[0]) if len(found) == 1 else tuple(chain.from_iterable(map(self._word, found)))
 
     def encode(self, text: str) -> list[int]:
-        cuts = pieces(text)
+        cuts = pieces(text) if self.cuttable else None
         if cuts is None:
             return list(chain.from_iterable(map(self._word, self.pattern.findall(text))))
         cut = self.cut
