@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import re
 from collections.abc import Iterator
+from fractions import Fraction
 
 import numpy as np
 import pyarrow as pa
@@ -71,27 +72,40 @@ def signature_sets(df: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     return docs.mapInArrow(work, f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, fingerprint string, signatures array<bigint>")
 
 
+def _band_edges(p: int, q: int) -> list[int]:
+    """Least sizes of the partitions by set length: sets whose sizes are within p / q of each other are in one or in two neighbouring ones."""
+    edges = [1]
+    while edges[-1] < 1 << 31 and p < q:
+        edges.append(edges[-1] * q // p + 1)
+    return edges
+
+
 def similar_sets(sets: DataFrame, threshold: float = 0.8) -> DataFrame:
     """(fingerprint_a, fingerprint_b, similarity) of different sets whose Jaccard similarity reaches the threshold.
 
     Equal sets are one. Each set of length n announces its n - ceil(threshold * n) + 1 rarest signatures, in the partitions of
     set length that can hold a partner (lengths within a factor of the threshold); sets that share one are
-    candidates, pruned by length before their signatures are compared.
+    candidates, pruned by length before their signatures are compared. Thresholds are taken as the decimal fractions that they are
+    written as, so that pairs exactly at one are found. Result and candidates grow with the pairs of a group of different, similar sets.
     """
+    share = Fraction(str(threshold))
+    p, q = share.numerator, share.denominator
+    if not 0 < p <= q:
+        raise ValueError("a threshold above 0 and at most 1")
     distinct = settle(sets.dropDuplicates(["fingerprint"]).select("fingerprint", "signatures"), "sets")
     tokens = distinct.select("fingerprint", F.size("signatures").alias("n"), F.explode("signatures").alias("s"))
     rarity = tokens.groupBy("s").agg(F.count("*").alias("df"))
     ranked = tokens.join(rarity, "s").groupBy("fingerprint", "n").agg(F.sort_array(F.collect_list(F.struct("df", "s"))).alias("x"))
-    band = F.floor(F.log(F.col("n").cast("double")) / F.lit(-np.log(threshold)))
-    told = ranked.select("fingerprint", "n", band.alias("band"), F.explode(F.expr(f"slice(x, 1, int(n - ceil({threshold}D * n) + 1))")).alias("t")).select("fingerprint", "n", "band", F.col("t.s").alias("s"))
+    band = F.size(F.filter(F.lit(_band_edges(p, q)).cast("array<bigint>"), lambda edge: edge <= F.col("n")))
+    told = ranked.select("fingerprint", "n", band.alias("band"), F.explode(F.expr(f"slice(x, 1, int(n - (n * {p}L + {q - 1}) div {q} + 1))")).alias("t")).select("fingerprint", "n", "band", F.col("t.s").alias("s"))
     other = told.select(F.col("fingerprint").alias("fingerprint_b"), F.col("n").alias("m"), F.explode(F.array("band", F.col("band") + 1)).alias("band"), "s")
-    pairs = told.join(other, ["band", "s"]).where((F.col("m") <= F.col("n")) & (F.col("m") >= threshold * F.col("n")) & (F.col("fingerprint") != F.col("fingerprint_b")))
+    pairs = told.join(other, ["band", "s"]).where((F.col("m") <= F.col("n")) & (F.col("m") * q >= F.col("n").cast("bigint") * p) & (F.col("fingerprint") != F.col("fingerprint_b")))
     pairs = pairs.select(F.least("fingerprint", "fingerprint_b").alias("fingerprint_a"), F.greatest("fingerprint", "fingerprint_b").alias("fingerprint_b")).distinct()
     left = distinct.select(F.col("fingerprint").alias("fingerprint_a"), F.col("signatures").alias("a"))
     right = distinct.select(F.col("fingerprint").alias("fingerprint_b"), F.col("signatures").alias("b"))
     both = F.size(F.array_intersect("a", "b"))
-    done = pairs.join(left, "fingerprint_a").join(right, "fingerprint_b").select("fingerprint_a", "fingerprint_b", (both / (F.size("a") + F.size("b") - both)).alias("similarity"))
-    return done.where(F.col("similarity") >= threshold)
+    done = pairs.join(left, "fingerprint_a").join(right, "fingerprint_b").select("fingerprint_a", "fingerprint_b", both.cast("bigint").alias("both"), (F.size("a") + F.size("b") - both).alias("union"))
+    return done.where(F.col("both") * q >= F.col("union") * p).select("fingerprint_a", "fingerprint_b", (F.col("both") / F.col("union")).alias("similarity"))
 
 
 def near_groups(df: DataFrame, threshold: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
