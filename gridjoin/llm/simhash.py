@@ -188,8 +188,9 @@ def near_groups(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", s
     """
     hashed = settle(simhash(df, id_col, text_col, shingle), "simhash")
     prints = settle(hashed.groupBy("fp").agg(F.min("doc_id").alias("id")), "prints")
-    joined = connect(near_edges(prints.where("id is not null")))
-    groups = prints.join(joined, "id", "left").select("fp", F.coalesce("component", "id").alias("component_id"))
+    joined = connect(near_edges(prints.select("fp", F.col("fp").alias("id")))).select(F.col("id").alias("fp"), "component")
+    rooted = settle(prints.join(joined, "fp", "left").select("fp", "id", F.coalesce("component", "fp").alias("root")), "rooted")
+    groups = rooted.join(rooted.groupBy("root").agg(F.min("id").alias("component_id")), "root").select("fp", "component_id")
     return hashed.join(groups, "fp").select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
