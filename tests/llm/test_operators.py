@@ -67,11 +67,26 @@ def test_simhash_groups(spark, odd, small):
     for rows, docs in both(spark, odd, small, "op1_simhash_pigeonring"):
         prints = [(i, simhash(t)) for i, t, _ in docs]
         assert sorted((key((r.doc_id, r.fingerprint)) for r in rows)) == sorted(key((i, f"{f:016x}")) for i, f in prints)
-        if docs is small:
-            group = components(prints)
-            assert {(r.doc_id, r.component_id) for r in rows} == {(i, group[f]) for i, f in prints}
-        else:
-            assert len({r.component_id for r in rows if r.fingerprint == "0" * 16}) == 1
+        group = components([(2**62 if i is None else i, f) for i, f in prints])
+        assert {(r.doc_id, r.component_id) for r in rows} == {(i, None if group[f] == 2**62 else group[f]) for i, f in prints}
+        assert len({r.component_id for r in rows if r.fingerprint == "0" * 16}) <= 1
+
+
+def test_null_ids_link_like_others(spark):
+    """A text whose only rows have null ids links two groups and takes their least id."""
+    base = 0x0123456789ABCDEF
+    prints = [(5, base), (None, base ^ 3), (9, base ^ 15), (None, ~base & (2**64 - 1))]
+    texts = {f: f"t{k}" for k, (_, f) in enumerate(prints)}
+    frame = spark.createDataFrame([(i, texts[f]) for i, f in prints], "doc_id bigint, text string")
+    given = {t: f - (1 << 64) * (f >> 63) for f, t in texts.items()}
+
+    def fixed(df, *_):
+        return df.select("doc_id", F.coalesce(*[F.when(F.col("text") == t, f) for t, f in given.items()]).alias("fp"))
+
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(sim, "simhash", fixed)
+        rows = {(r.doc_id, r.fingerprint): r.component_id for r in sim.near_groups(frame).collect()}
+    assert rows == {(5, f"{base:016x}"): 5, (None, f"{base ^ 3:016x}"): 5, (9, f"{base ^ 15:016x}"): 5, (None, f"{~base & (2**64 - 1):016x}"): None}
 
 
 def test_pigeonring_loses_no_link(spark, monkeypatch):
@@ -113,6 +128,17 @@ def test_byte_bpe_equals_library_and_round_trips(spark, odd, small):
     assert sorted((r.doc_id, bytes(r.bytes)) for r in back.collect()) == sorted((i, (t or "").encode()) for i, t, _ in odd[1] if i is not None)
 
 
+def test_other_patterns_cut_nowhere(spark):
+    """A pattern in which marks take the line feed behind them: as tiktoken, though texts are not cut into pieces then."""
+    pattern = r"(?i:'s|'t|'re|'ve|'m|'ll|'d)|[^\r\n\p{L}\p{N}]?\p{L}+|\p{N}{1,3}| ?[^\s\p{L}\p{N}]+[\r\n]*|\s*[\r\n]+|\s+(?!\S)|\s+"
+    path = P.path("byte_bpe_50k.tiktoken")
+    enc = tiktoken.Encoding("own", pat_str=pattern, mergeable_ranks=bpe.read_ranks(path), special_tokens={})
+    texts = ["hi!\nyo", "a b\n\nc  d", "12345 6\t7", "x.\n", ""]
+    assert bpe.CUTTABLE == P.PATTERN
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string")
+    assert {r.doc_id: r.ids for r in bpe.encode(df, path, pattern).collect()} == {i: enc.encode_ordinary(t) for i, t in enumerate(texts)}
+
+
 def test_token_files(spark, odd, small):
     tok = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
     for rows, docs in both(spark, odd, small, "op3_token_id_files"):
@@ -150,6 +176,23 @@ def test_shards(spark, odd, small):
     assert (order == np.array([r.doc_id for r in again])).mean() < 0.01
 
 
+def test_shard_files(spark, odd, tmp_path):
+    """The files hold every row once, each under its shard and in the order of slots."""
+    import pyarrow.parquet as pq
+
+    df = spark.read.parquet(f"{odd[0]}/documents.parquet")
+    back = sharding.write_shards(df, f"file://{tmp_path}/s", 5)
+    assert back.columns == [*df.columns, "_rank", "_shard", "_slot"]
+    assert sorted(map(str, back.select(df.columns).collect())) == sorted(map(str, df.collect()))
+    slots = {}
+    for path in sorted((tmp_path / "s").rglob("*.parquet")):
+        part = pq.ParquetFile(path).read()["_slot"].to_pylist()
+        assert part == sorted(part)
+        slots.setdefault(path.parent.name, []).extend(part)
+    assert len(slots) == 5 and all(sorted(x) == list(range(len(x))) for x in slots.values())
+    assert max(map(len, slots.values())) - min(map(len, slots.values())) <= 1
+
+
 def test_packing(spark, odd, small):
     tok = Tokenizer.from_file(P.path("byte_bpe_50k.json"))
     for rows, docs in both(spark, odd, small, "op5_sum_of_squares_packing"):
@@ -181,23 +224,39 @@ def test_sum_of_squares_is_near_the_bound():
 def test_spotsigs_against_edits(spark, odd, small):
     for rows, docs in both(spark, odd, small, "op6_spotsigs"):
         assert len(rows) == len(docs)
-        if docs is not small:
-            continue
-        order = sorted(docs, reverse=True)
-        got = {r.doc_id: r for r in rows}
-        for (i, t, _), (_, following, _) in zip(order, order[1:] + order[:1]):
+        texts = spark.createDataFrame([(t or "",) for _, t, _ in docs], "text string")
+        ties = {r.text: r.h for r in texts.select("text", F.xxhash64("text").alias("h")).collect()}
+        order = sorted(((i is not None, i or 0, ties[t or ""], t or "") for i, t, _ in docs), reverse=True)
+        want = []
+        for (known, i, _, t), (*_, following) in zip(order, order[1:] + order[:1]):
             m = len(t) // 3
-            edited, r = t[: len(t) - m] + following[:m], got[i]
+            edited = t[: len(t) - m] + following[:m]
             sets = [spotsigs.signatures(x) for x in (t, edited, following)]
-            assert (r.n_chars, r.edited_sha256) == (len(t), hashlib.sha256(edited.encode()).hexdigest())
-            assert (r.fingerprint, r.edited_fingerprint) == (spotsigs.fingerprint(sets[0]), spotsigs.fingerprint(sets[1]))
-            assert (r.near_edited, r.near_next) == (spotsigs.likeness(sets[0], sets[1]), spotsigs.likeness(sets[0], sets[2]))
+            near = spotsigs.likeness(sets[0], sets[1]), spotsigs.likeness(sets[0], sets[2])
+            want.append(key((i if known else None, len(t), hashlib.sha256(edited.encode()).hexdigest(), spotsigs.fingerprint(sets[0]), spotsigs.fingerprint(sets[1]), *near)))
+        assert sorted(map(key, rows)) == sorted(want)
+        if docs is small:
+            got = {r.doc_id: r for r in rows}
     # however the table is cut into ranges
     df = spark.read.parquet(f"{SMALL}/documents.parquet")
     for parts in (1, 5, 300):
         assert sorted(spotsigs.against_edits(df, parts=parts).collect()) == sorted(got.values())
 
 
+def test_pairs_at_the_threshold(spark):
+    """Sizes 100 and 55, 0.55 apart exactly, and 0.07 of 100: products that binary fractions miss."""
+    rows = [("a", list(range(100))), ("b", list(range(55))), ("c", list(range(1000, 1100))), ("d", list(range(1000, 1007)))]
+    sets = spark.createDataFrame(rows, "fingerprint string, signatures array<bigint>")
+    for threshold, want in ((0.55, {("a", "b")}), (0.5501, set()), (0.07, {("a", "b"), ("c", "d")}), (1.0, set())):
+        assert {(r.fingerprint_a, r.fingerprint_b) for r in spotsigs.similar_sets(sets, threshold).collect()} == want
+    for p, q in ((4, 5), (11, 20), (99, 100)):
+        edges = np.array(spotsigs._band_edges(p, q))
+        n = np.arange(1, 3000)
+        band = np.searchsorted(edges, n, "right")
+        least = -(-n * p // q)
+        assert (band - band[least - 1] <= 1).all()
+
+
 def test_spotsigs_pairs(spark, small):
     df = spark.read.parquet(f"{SMALL}/documents.parquet")
     sets = {r.fingerprint: set(r.signatures) for r in spotsigs.signature_sets(df).collect()}
@@ -265,6 +324,36 @@ def test_html():
     assert html.main_text("<body><div class=menu>a b</div><div><p>" + "word " * 40 + "</p><p>end</p></div><div class=footer>f</div>") == ("word " * 40).strip() + "\n\nend"
 
 
+def test_ratios_choose_the_regions():
+    """Tags weigh, but do not decide: the main text in a div wins over a teaser in an article, comments in an article go, short lines stay with their region."""
+    prose = " ".join(["word"] * 120)
+    paragraphs = "".join(f"<p>{prose} {k}</p>" for k in range(4))
+    links = "".join(f"<li><a href=x>Item {k}</a></li>" for k in range(12))
+    page = f"<body><ul>{links}</ul><article><h2><a href=y>Read this</a></h2><a href=z>more</a></article><ul>{links}</ul><div class=nav>n</div><div class=text><h1>Title</h1>{paragraphs}<p>End.</p></div></body>"
+    want = ["Title", *(f"{prose} {k}" for k in range(4)), "End."]
+    assert html.main_text(page) == "\n\n".join(want)
+    comments = f"<body><main><h1>Title</h1>{paragraphs}<p>End.</p></main><article class=comment><p>{prose} and I agree</p></article></body>"
+    assert html.main_text(comments) == "\n\n".join(want)
+    listing = f"<body><article><p>{prose} a</p></article><div><a href=q>Next</a> <a href=r>page</a></div><article><p>{prose} b</p></article></body>"
+    assert html.main_text(listing) == f"{prose} a\n\n{prose} b"
+    flat = lambda ratios, sigma: np.ones(len(ratios))
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(html, "smooth", flat)
+        assert "Read this" in html.main_text(page) and "Next page" in html.main_text(listing)
+
+
+def test_broken_markup():
+    """No page stops a job: marked sections, unclosed and crossed elements, stray ends, deep nesting, any mixture."""
+    assert html.main_text("<p>a<![foo[x]]>b<![ [y]]>c") == "abc"
+    assert html.main_text("<p>one<b><i><u><span>two<p>three") == "onetwo\n\nthree"
+    assert html.main_text("<article><p>x</article></div></article><p>y") == "x\n\ny"
+    assert html.main_text("<div>" * 50_000 + "deep") == "deep"
+    rng = random.Random(1)
+    parts = ["<![foo[x]]>", "<![ [x]]>", "<p>", "</p>", "<div class='ad'>", "</div>", "<!--", "-->", "<script>", "</script>", "<![CDATA[", "text", "&#0;", "&bogus;", "<a href='>", "</", "<", ">", "<article>", "</article>", "<!", "<?php", "<b", '"', "'", "<br/>", "<table><tr><td>", "</td>", "<textarea>", "<title>", "&amp", "\x00", "<!doctype", "<svg/>"]
+    for _ in range(5000):
+        assert isinstance(html.main_text("".join(rng.choice(parts) for _ in range(rng.randint(0, 14)))), str)
+
+
 def test_pages(spark, odd):
     rows = {(r.page_id, r.url): (r.text, r.n_chars) for r in queries.op10_html_text_ratio(spark, odd[0]).collect()}
     assert rows == {(1, "u"): rows[1, "u"], (2, None): ("", 0), (None, "v"): ("a b c", 5), (5, "w"): ("no tags & such", 14)}
