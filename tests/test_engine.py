@@ -197,3 +197,34 @@ def test_queries_have_oracles_and_run_without_the_text_part():
     import __spark_entry__ as entry
 
     assert set(entry.oracle_sql()) <= set(entry.queries()) and len(workloads.oracle_sql()) > 60
+
+
+def test_connect_raises_rather_than_stops_early(spark):
+    """A path whose vertices lie apart in the order of edges needs several rounds; one round is refused, all of them give one component."""
+    import numpy as np
+    import pytest
+
+    from gridjoin.mining import components
+
+    order = np.random.default_rng(3).permutation(65).tolist()
+    path = spark.createDataFrame([(order[k], order[k + 1]) for k in range(64)], "id_a bigint, id_b bigint").repartition(16)
+    assert {r.component for r in components.connect(path).collect()} == {0}
+    with pytest.MonkeyPatch.context() as patch:
+        patch.setattr(components, "LOCAL_EDGES", 8)
+        assert {r.component for r in components.connect(path).collect()} == {0}
+        assert len(components.connect(path).collect()) == 65
+        with pytest.raises(RuntimeError):
+            components.connect(path, max_rounds=1)
+    words = spark.createDataFrame([("b", "c"), ("c", "a"), ("x", "x"), (None, "a")], "id_a string, id_b string")
+    assert {(r.id, r.component) for r in components.connect(words).collect()} == {("a", "a"), ("b", "a"), ("c", "a")}
+    rng = np.random.default_rng(4)
+    a, b = rng.integers(0, 400, 300), rng.integers(0, 400, 300)
+    u, v = components.forest(a, b)
+    least = dict(zip(u.tolist(), v.tolist()))
+    groups = {k: {k} for k in range(400)}
+    for x, y in zip(a.tolist(), b.tolist()):
+        if groups[x] is not groups[y]:
+            groups[x] |= groups[y]
+            for z in groups[y]:
+                groups[z] = groups[x]
+    assert all(least.get(k, k) == min(groups[k]) for k in range(400))
