@@ -53,20 +53,33 @@ def majority(hashes: np.ndarray) -> np.ndarray:
     return np.packbits(counts * 2 > n, bitorder="little").view(np.uint64)
 
 
-def ring_holds(x: Column, y: Column, segments: int, radius: int) -> Column:
-    """Pigeonring test of two fingerprints that are arrays of `segments` longs, one long a segment: from some segment on, each chain of l
-    segments differs in at most l * radius / segments bits; the longest chain is the whole fingerprint. Whatever lies within the radius passes."""
-    apart = [F.bit_count(x[i].bitwiseXOR(y[i])) for i in range(segments)]
-    starts = F.lit(False)
-    for i in range(segments):
+def ring_holds(apart: list[Column], radius: int) -> Column:
+    """Pigeonring test of two fingerprints by the bits in which their segments differ: from some segment on, each chain of l of m segments differs in
+    at most l * radius / m bits; the longest chain is the whole fingerprint. Whatever lies within the radius passes."""
+    m, starts = len(apart), F.lit(False)
+    for i in range(m):
         chains, total = F.lit(True), F.lit(0)
-        for length in range(1, segments + 1):
-            total = total + apart[(i + length - 1) % segments]
-            chains = chains & (total * segments <= length * radius)
+        for length in range(1, m + 1):
+            total = total + apart[(i + length - 1) % m]
+            chains = chains & (total * m <= length * radius)
         starts = starts | chains
     return starts
 
 
+def ring_near(apart: np.ndarray, radius: int) -> np.ndarray:
+    """The same for rows of an array: longer chains are looked at only where a shorter one has stayed within its budget."""
+    n, m = apart.shape
+    out, rows = np.zeros(n, bool), np.arange(n)
+    total, alive = apart.copy(), np.ones((n, m), bool)
+    for length in range(1, m + 1):
+        alive &= total * m <= length * radius
+        some = alive.any(axis=1)
+        rows, total, alive, apart = rows[some], total[some], alive[some], apart[some]
+        total += np.roll(apart, -length, axis=1)
+    out[rows] = True
+    return out
+
+
 def simhash(df: DataFrame, id_col: str = "doc_id", text_col: str = "text", shingle: int = 3, seed: int = 42) -> DataFrame:
     """(doc_id, fp): the fingerprint of every whole text as a signed long; null texts count as empty."""
 

@@ -1,5 +1,8 @@
 import random
 
+import numpy as np
+import pytest
+
 from gridjoin.llm import near_copies, simhash
 
 
@@ -27,8 +30,10 @@ def least(docs):
     return group
 
 
-def test_edited_copies_are_linked(spark):
+@pytest.mark.parametrize("block", [4096, 20])
+def test_edited_copies_are_linked(spark, block, monkeypatch):
     """As brute force: edits far beyond two bits of a fingerprint, chains, a crowded group, and texts that share much but too little."""
+    monkeypatch.setattr(near_copies, "BLOCK_TEXTS", block)
     rng = random.Random(3)
     vocabulary = [f"w{k}" for k in range(3000)]
     texts = []
@@ -58,3 +63,22 @@ def test_ids_and_empty_texts(spark):
     assert kept.columns == df.columns
     assert sorted(((r.doc_id or 0), (r.text or "").strip()) for r in kept.collect()) == [(0, "a b c d e f"), (3, "a b c d e f"), (4, long), (5, "u v w x y z"), (7, "")]
     assert near_copies.keep_one(df.limit(0)).count() == 0
+
+
+def test_pigeonring_passes_all_within_the_radius():
+    """Of random segments and of ones that sum to the radius exactly; the longest chain refuses all beyond it."""
+    rng = np.random.default_rng(1)
+    apart = rng.integers(0, 110, (5000, 4))
+    apart[:2000, 3] = np.maximum(0, 208 - apart[:2000, :3].sum(axis=1))
+    assert (simhash.ring_near(apart, 208) == (apart.sum(axis=1) <= 208)).all()
+
+
+def test_pairs_at_the_similarity_lie_within_the_radius():
+    rng = np.random.default_rng(2)
+    for n in (20, 100, 400):
+        for _ in range(200):
+            grams = rng.integers(1, 1 << 63, n).astype(np.uint64)
+            a, b = np.unique(grams[n // 10 :]), np.unique(grams[: n - n // 10])
+            assert near_copies.similarity(a, b) >= 0.8
+            apart = np.bitwise_count(near_copies.prints(a).view(np.uint64) ^ near_copies.prints(b).view(np.uint64))
+            assert apart.sum() <= near_copies.RADIUS
