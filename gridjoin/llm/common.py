@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import sys
 from collections.abc import Iterable, Iterator
 
 import pyarrow as pa
@@ -20,7 +21,11 @@ def text_bytes(batch: pa.RecordBatch, name: str = "text") -> list[bytes]:
 
 
 def slices(it: Iterable[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.RecordBatch]:
-    """The same rows in batches of at most so many, for work that makes Python objects of a whole batch."""
+    """The same rows in batches of at most so many, for work that makes Python objects of a whole batch. Python workers outlive their stage: the ids of
+    words that one has kept from a stage before this are dropped."""
+    for name in ("tokens", "bpe"):
+        if module := sys.modules.get(f"gridjoin.llm.{name}"):
+            module._OPEN.clear()
     for batch in it:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
