@@ -5,14 +5,15 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from gridjoin.operators.candidates import interval
+from gridjoin.operators.candidates import NODES, bucketed, interval, leaf_pairs, node_levels, packed, z_key
 from gridjoin.operators.distance import total
 from gridjoin.operators.grid import with_cells
 from gridjoin.operators.order import assign_units, range_cuts, range_of, unit_catalog
-from gridjoin.operators.ordered_units import reference_counts
+from gridjoin.operators.ordered_units import COUNTERS, ordered_units
 from gridjoin.operators.points import dims_of, sided
-from gridjoin.operators.schedule import lowest_units, nested_loop_loads, schedule_totals
+from gridjoin.operators.schedule import lowest_units, nested_loop_loads, pair_list_loads, schedule_totals, simulate_schedule
 from gridjoin.plans.join import similarity_self_join
+from gridjoin.runtime import settle
 
 
 def dense_ranks(cells: DataFrame, parts: int = 8) -> DataFrame:
@@ -137,21 +138,58 @@ def size_sweep(points: DataFrame, eps: float, steps: int = 4) -> DataFrame:
     return row.select(F.inline(F.array(*[F.struct(F.lit(i + 1).alias("quarter"), F.lit(m).cast("bigint").alias("n"), F.col(f"m{i}").alias("pairs")) for i, m in enumerate(marks)])))
 
 
-def run_join_counters(points: DataFrame, eps: float, leaves: tuple[int, ...] = (8, 64), exclusions: tuple[str, ...] = ("fixed", "fixed+spread"), most: int = 20_000) -> DataFrame:
-    """Counters of the recursive run join on the whole set as one run, for leaf sizes and exclusion rules. A study for sets of up to `most` points; larger ones are refused."""
-    import numpy as np
-
-    n = points.count()
-    if n > most:
-        raise ValueError("too many points for one run")
-    frame = points.toPandas()
-    ids, x = frame["id"].to_numpy(), frame[[f"x{i}" for i in range(dims_of(points))]].to_numpy(np.float64)
-    rows = []
+def run_join_counters(points: DataFrame, eps: float, leaves: tuple[int, ...] = (8, 64), exclusions: tuple[str, ...] = ("fixed", "fixed+spread"), unit_rows: int = 2048) -> DataFrame:
+    """Counters of the recursive run join for leaf sizes and exclusion rules, summed over the tasks of all unit pairs of the set; depth is the deepest stack."""
+    out = None
     for leaf in leaves:
         for rule in exclusions:
-            c = reference_counts(ids, x, eps, leaf_capacity=leaf, exclusion=rule)
-            rows.append((leaf, rule, *(c[k] for k in ("visited", "excluded", "leaves", "distances", "steps_natural", "steps_ranked", "depth", "pairs"))))
-    return points.sparkSession.createDataFrame(rows, "leaf_capacity int, exclusion string, visited bigint, excluded bigint, leaves bigint, distances bigint, steps_natural bigint, steps_ranked bigint, depth bigint, pairs bigint")
+            each = ordered_units(points, None, eps, unit_rows=unit_rows, leaf_capacity=leaf, exclusion=rule, counters=True)
+            row = each.agg(*[(F.max if c == "depth" else F.sum)(c).alias(c) for c in COUNTERS]).select(F.lit(leaf).alias("leaf_capacity"), F.lit(rule).alias("exclusion"), *[F.coalesce(c, F.lit(0)).cast("bigint").alias(c) for c in COUNTERS])
+            out = row if out is None else out.unionAll(row)
+    return out
+
+
+def zorder_costs(points: DataFrame, eps: float, page_rows: int, buffers: tuple[int, ...] = (4, 10, 15)) -> DataFrame:
+    """(buffer_units, leaves, pairs, loads) of the tree join with its pairs of leaves taken in Z order of the leaves' places, under LRU. The pairs of
+    leaves, one short row each, come to the driver, as a scheduler's input."""
+    x = settle(packed(points, page_rows), "packed")
+    levels = node_levels(dims_of(points))
+    keys = levels[-1]
+    key = lambda side: z_key([F.col(f"{side}_{k}") for k in keys], 16).alias(side)
+    rows = sorted(tuple(r) for r in leaf_pairs(x, x, eps, "l2", levels, True).select(key("a"), key("b")).collect())
+    n = x.select(*keys).distinct().count()
+    return points.sparkSession.createDataFrame([(b, n, len(rows), pair_list_loads(rows, b)) for b in buffers], "buffer_units int, leaves bigint, pairs bigint, loads bigint")
+
+
+def box_bytes(points: DataFrame, page_rows: int, bucket_rows: tuple[int, ...] = (4, 8, 16, 64)) -> DataFrame:
+    """(bucket_rows, buckets, box_bytes, share): bytes of the buckets' boxes, two doubles a dimension, and their share of the points' own bytes."""
+    d, out = dims_of(points), None
+    for rows in bucket_rows:
+        x = bucketed(points, page_rows, rows)
+        row = x.groupBy(*NODES, "bucket").agg(F.count("*").alias("n")).agg(F.count("*").alias("buckets"), F.sum("n").alias("n"))
+        row = row.select(F.lit(rows).alias("bucket_rows"), "buckets", (F.col("buckets") * (16 * d)).alias("box_bytes"), F.round(F.col("buckets") * (16.0 * d) / (F.col("n") * (8 * d + 8)), 6).alias("share"))
+        out = row if out is None else out.unionAll(row)
+    return out
+
+
+def schedule_example(spark) -> DataFrame:
+    """(columns, policy, loads, pairs) of six inner units of a long band of so many columns, with four buffers: where the reach fits, where LRU reloads, and pinned batches."""
+    rows = []
+    for w, policy in ((4, "single_pass"), (6, "lru"), (6, "pinned_batch")):
+        steps = simulate_schedule([max(0, i - w + 1) for i in range(60)], 4, policy)[12:18]
+        rows.append((w, policy, sum(s["loads"] for s in steps), sum(len(s["pairs"]) for s in steps)))
+    return spark.createDataFrame(rows, "columns int, policy string, loads bigint, pairs bigint")
+
+
+def method_sweep(points: DataFrame, eps: tuple[float, ...], strategies: tuple[str, ...], options: dict | None = None) -> DataFrame:
+    """(strategy, eps, pairs): every strategy at every threshold, each a join of its own."""
+    out = None
+    for strategy in strategies:
+        for e in eps:
+            found = similarity_self_join(points, e, strategy=strategy, **(options or {}).get(strategy, {}))
+            row = found.agg(F.count("*").alias("pairs")).select(F.lit(strategy).alias("strategy"), F.lit(float(e)).alias("eps"), "pairs")
+            out = row if out is None else out.unionAll(row)
+    return out
 
 
 def baseline_costs(points: DataFrame, unit_rows: int, buffers: tuple[int, ...] = (4, 10, 15)) -> DataFrame:

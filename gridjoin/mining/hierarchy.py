@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from gridjoin.mining.components import connect
+from gridjoin.operators.points import dims_of
 from gridjoin.plans.join import similarity_self_join
 from gridjoin.runtime import settle
 
@@ -43,27 +44,44 @@ def spanning_forest(points: DataFrame, eps: float, **options) -> DataFrame:
     return edges.select("id_a", "id_b", "dist") if forest is None else forest
 
 
-def expand(ids: np.ndarray, a: np.ndarray, b: np.ndarray, dist: np.ndarray, min_pts: int) -> list[tuple]:
-    """(pos, id, core_dist, reach_dist) of one component, from the least id on; of equal reaches the least id is next."""
-    near: dict[int, list[tuple[float, int]]] = {int(i): [] for i in ids}
+def expand(members: dict[int, list[int]], a: np.ndarray, b: np.ndarray, dist: np.ndarray, min_pts: int) -> list[tuple]:
+    """(pos, id, core_dist, reach_dist) of one component, from the least id on; of equal reaches the least id is next.
+
+    members: the points at each place, by the place's name; a, b, dist: pairs of places, both ways. What the points of a place can reach is
+    looked at once, so that a group of n equal points costs n steps.
+    """
+    near: dict[int, list[tuple[float, int]]] = {p: [(0.0, p)] for p in members}
     for p, q, x in zip(a.tolist(), b.tolist(), dist.tolist()):
         near[p].append((x, q))
-    core = {p: (sorted(v)[min_pts - 2][0] if min_pts > 1 else 0.0) if len(v) + 1 >= min_pts else None for p, v in near.items()}
+    place = {q: p for p, ids in members.items() for q in ids}
+    core: dict[int, float | None] = {}
+    for p, found in near.items():
+        found.sort()
+        count, core[p] = 0, None
+        for x, q in found:
+            count += len(members[q])
+            if count >= min_pts:
+                core[p] = x
+                break
     reach: dict[int, float] = {}
     done: set[int] = set()
+    spread: set[int] = set()
     out = []
-    for start in sorted(near):
+    for start in sorted(place):
         heap: list[tuple[float, int]] = []
         front = None if start in done else start
         while front is not None:
             done.add(front)
-            out.append((len(out), front, core[front], reach.get(front)))
-            if core[front] is not None:
-                for x, q in near[front]:
-                    r = max(core[front], x)
-                    if q not in done and r < reach.get(q, float("inf")):
-                        reach[q] = r
-                        heapq.heappush(heap, (r, q))
+            p = place[front]
+            out.append((len(out), front, core[p], reach.get(front)))
+            if core[p] is not None and p not in spread:
+                spread.add(p)
+                for x, at in near[p]:
+                    r = max(core[p], x)
+                    for q in members[at]:
+                        if q not in done and r < reach.get(q, float("inf")):
+                            reach[q] = r
+                            heapq.heappush(heap, (r, q))
             front = None
             while heap:
                 r, q = heapq.heappop(heap)
@@ -73,26 +91,29 @@ def expand(ids: np.ndarray, a: np.ndarray, b: np.ndarray, dist: np.ndarray, min_
     return out
 
 
-def reachability_plot(points: DataFrame, eps: float, min_pts: int, most: int = 2_000_000, **options) -> DataFrame:
+def reachability_plot(points: DataFrame, eps: float, min_pts: int, most: int = 10_000_000, **options) -> DataFrame:
     """(component, pos, id, core_dist, reach_dist): the ordered expansion of each component of the pairs within eps.
 
-    The expansion is sequential by nature, so it runs for each component apart; one with more than `most` pairs is refused with an error rather than
-    cut short.
+    Equal points are one place of the join, so a group of copies of any size makes no pairs. The expansion is sequential by nature, so it
+    runs for each component apart, in memory that grows with its pairs of places; a component with more than `most` of them is refused with an error rather than cut short.
     """
-    pairs = settle(similarity_self_join(points, eps, ordered=False, **options), "pairs")
-    groups = connect(pairs.select("id_a", "id_b"))
-    lone = points.select("id").join(groups, "id", "left").select("id", F.coalesce("component", "id").alias("component"))
+    d = dims_of(points)
+    xs = [f"x{i}" for i in range(d)]
+    places = settle(points.groupBy(*xs).agg(F.min("id").alias("id")), "places").select("id", *xs)
+    named = points.join(places.select(F.col("id").alias("place"), *xs), xs).select("id", "place")
+    pairs = settle(similarity_self_join(places, eps, ordered=False, **options), "pairs")
+    groups = settle(connect(pairs.select("id_a", "id_b")), "groups")
+    own = named.join(groups.select(F.col("id").alias("place"), "component"), "place", "left").select(F.coalesce("component", "place").alias("component"), F.col("place").alias("id_a"), F.col("id").alias("id_b"), F.lit(None).cast("double").alias("dist"))
     rows = pairs.join(groups.select(F.col("id").alias("id_a"), "component"), "id_a").select("component", "id_a", "id_b", "dist")
-    sizes = rows.groupBy("component").count().where(F.col("count") > most)
-    if not sizes.isEmpty():
+    if not rows.groupBy("component").count().where(F.col("count") > most).isEmpty():
         raise ValueError("a component is too large for one task; choose a smaller eps")
-    rows = rows.unionByName(lone.join(groups.select("id"), "id", "left_anti").select("component", F.col("id").alias("id_a"), F.lit(None).cast("bigint").alias("id_b"), F.lit(None).cast("double").alias("dist")))
 
     def work(frame: pd.DataFrame) -> pd.DataFrame:
-        full = frame.dropna(subset=["id_b"])
-        found = expand(frame["id_a"].unique(), full["id_a"].to_numpy(), full["id_b"].to_numpy(np.int64), full["dist"].to_numpy(), min_pts)
+        full, alone = frame[frame["dist"].notna()], frame[frame["dist"].isna()]
+        members = {int(p): sorted(ids.tolist()) for p, ids in alone.groupby("id_a")["id_b"]}
+        found = expand(members, full["id_a"].to_numpy(), full["id_b"].to_numpy(), full["dist"].to_numpy(), min_pts)
         out = pd.DataFrame(found, columns=["pos", "id", "core_dist", "reach_dist"])
         out.insert(0, "component", frame["component"].iloc[0])
         return out
 
-    return rows.groupBy("component").applyInPandas(work, "component bigint, pos bigint, id bigint, core_dist double, reach_dist double")
+    return rows.unionByName(own).groupBy("component").applyInPandas(work, "component bigint, pos bigint, id bigint, core_dist double, reach_dist double")

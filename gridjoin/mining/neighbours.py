@@ -7,12 +7,18 @@ from pyspark.sql import functions as F
 
 from gridjoin.operators.distance import distance, within
 from gridjoin.operators.points import dims_of, sided
-from gridjoin.plans.join import similarity_self_join
+from gridjoin.plans.join import similarity_join, similarity_self_join
 from gridjoin.runtime import settle
 
 
-def range_query(points: DataFrame, queries: DataFrame, eps: float) -> DataFrame:
-    """(query_id, id, dist) of the points within eps of each query point: a scan of all points for the query set."""
+def range_query(points: DataFrame, queries: DataFrame, eps: float, method: str = "probe") -> DataFrame:
+    """(query_id, id, dist) of the points within eps of each query point: each query probes the cells around it ("probe"), or all points are
+    scanned for the query set ("scan", the baseline, for few queries)."""
+    if method == "probe":
+        found = similarity_join(queries, points, eps, strategy="cell_probe")
+        return found.select(F.col("id_a").alias("query_id"), F.col("id_b").alias("id"), "dist")
+    if method != "scan":
+        raise ValueError(method)
     d = dims_of(points)
     met = sided(queries, "a").join(sided(points, "b"), within(d, eps))
     return met.select(F.col("a_id").alias("query_id"), F.col("b_id").alias("id"), distance(d).alias("dist"))
@@ -28,13 +34,11 @@ def knn(points: DataFrame, queries: DataFrame, k: int) -> DataFrame:
 
 
 def k_distance_profile(points: DataFrame, k: int, eps0: float, rounds: int = 40, **options) -> DataFrame:
-    """(id, k_dist) of every point: eps0 is doubled for those that have fewer than k partners within it, until all have, or a point set has no k others."""
+    """(id, k_dist) of every point: eps0 is doubled for those that have fewer than k partners within it, until all have; null where the set has no k others. Raises if the rounds do not suffice."""
     done, rest, eps = None, points, eps0
     n = points.count()
     if n <= k:
         return points.select("id", F.lit(None).cast("double").alias("k_dist"))
-    from gridjoin.plans.join import similarity_join
-
     for _ in range(rounds):
         pairs = similarity_self_join(points, eps, ordered=False, **options) if done is None else similarity_join(rest, points, eps, **options).where("id_a <> id_b")
         ranked = pairs.withColumn("r", F.row_number().over(Window.partitionBy("id_a").orderBy("dist", "id_b")))
@@ -42,9 +46,9 @@ def k_distance_profile(points: DataFrame, k: int, eps0: float, rounds: int = 40,
         done = part if done is None else done.unionAll(part)
         rest = settle(rest.join(part, "id", "left_anti"), "rest")
         if rest.isEmpty():
-            break
+            return done
         eps *= 2
-    return done
+    raise RuntimeError(f"some points have no {k} partners after {rounds} doublings of eps0")
 
 
 def suggest_eps(points: DataFrame, k: int, eps0: float, at: float | str = 0.9) -> float:

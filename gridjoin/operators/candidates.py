@@ -116,19 +116,26 @@ def points_of(f: DataFrame) -> list[str]:
     return [c for c in f.columns if c == "id" or c.startswith("x") and c[1:].isdigit()]
 
 
+NODES = ("slice", "tile", "leaf")
+
+
 def packed(points: DataFrame, rows: int) -> DataFrame:
-    """points with page (slice, tile): quantile slices of dimension 0, each cut into tiles along dimension 1 (0 if there is no other).
+    """points with the path of a leaf of about so many rows: quantile slices of dimension 0, tiles along dimension 1 in each, leaves along dimension 2
+    in those (as far as there are dimensions; what is left out is 1).
 
-    Slice bounds are approximate quantiles, a bounded sketch; tiles come from a window inside each slice.
+    Slice bounds are approximate quantiles, a bounded sketch; tiles and leaves come from windows inside a slice and a tile.
     """
     n, d = points.count(), dims_of(points)
-    pages = max(1, -(-n // rows))
-    slices = max(1, int(pages**0.5)) if d > 1 else pages
+    pages, k = max(1, -(-n // rows)), min(d, 3)
+    slices = max(1, round(pages ** (1 / k)))
     cuts = sorted(set(points.approxQuantile("x0", [k / slices for k in range(1, slices)], 0.1 / slices))) if slices > 1 else []
     at = F.size(F.filter(F.lit(cuts).cast("array<double>"), lambda c: c <= F.col("x0"))) if cuts else F.lit(0)
-    order = ["x1", "id"] if d > 1 else ["x0", "id"]
-    n_tiles = max(1, -(-pages // (len(cuts) + 1)))
-    return points.withColumn("slice", at.cast("int")).withColumn("tile", F.ntile(n_tiles).over(Window.partitionBy("slice").orderBy(*order)))
+    out = points.withColumn("slice", at.cast("int"))
+    each = -(-pages // (len(cuts) + 1))
+    tiles = max(1, round(each**0.5)) if k == 3 else each
+    split = lambda by, axis, parts: F.ntile(max(1, parts)).over(Window.partitionBy(*by).orderBy(axis, "id")) if parts > 1 else F.lit(1)
+    out = out.withColumn("tile", split(["slice"], "x1", tiles) if k > 1 else F.lit(1))
+    return out.withColumn("leaf", split(["slice", "tile"], "x2", -(-each // tiles)) if k > 2 else F.lit(1))
 
 
 def boxes(packed_points: DataFrame, by: list[str]) -> DataFrame:
@@ -137,46 +144,42 @@ def boxes(packed_points: DataFrame, by: list[str]) -> DataFrame:
     return packed_points.groupBy(*by).agg(F.count("*").alias("n"), *[f(f"x{i}").alias(f"{n}{i}") for i in range(d) for n, f in (("lo", F.min), ("hi", F.max))])
 
 
-def box_gap(d: int) -> Column:
-    """Square of the least distance between boxes a and b."""
+def boxes_near(d: int, eps: float, metric: str = "l2") -> Column:
+    """Are boxes a and b within eps of each other? Their least distance, by the metric, with room for rounding."""
     zero = F.lit(0.0)
     gaps = [F.greatest(zero, F.col(f"a_lo{i}") - F.col(f"b_hi{i}"), F.col(f"b_lo{i}") - F.col(f"a_hi{i}")) for i in range(d)]
-    return sum((g * g for g in gaps[1:]), gaps[0] * gaps[0])
-
-
-def near_boxes(a: DataFrame, b: DataFrame, d: int, eps: float, same: bool, keys: list[str]) -> DataFrame:
-    """Pairs of nodes of the top level whose boxes come within eps in every dimension; these are few."""
-    x, y = sided(a, "a"), sided(b, "b")
-    cond = F.lit(True)
-    for i in range(d):
-        cond = cond & (F.col(f"a_lo{i}") - F.col(f"b_hi{i}") <= eps) & (F.col(f"b_lo{i}") - F.col(f"a_hi{i}") <= eps)
-    if same:
-        cond = cond & (F.struct(*[F.col(f"a_{k}") for k in keys]) <= F.struct(*[F.col(f"b_{k}") for k in keys]))
-    return x.join(y, cond & (box_gap(d) <= eps * eps * d * (1 + 1e-12)))
+    if metric == "linf":
+        return F.greatest(*gaps, zero) <= eps * (1 + 1e-12)
+    terms = [g * g for g in gaps] if metric == "l2" else gaps
+    return sum(terms[1:], terms[0]) <= (eps * eps if metric == "l2" else eps) * (1 + 1e-12)
 
 
-def _descend(left, right, eps, on, levels: list[list[str]], pack) -> DataFrame:
-    """Synchronised descent, breadth first: surviving node pairs of one level meet the children of both before the next."""
-    a, b, same = _both(left, right)
-    d = dims_of(a)
-    x = pack(a)
-    y = x if same else pack(b)
+def leaf_pairs(x: DataFrame, y: DataFrame, eps: float, metric: str, levels: list[list[str]], same: bool) -> DataFrame:
+    """Pairs of nodes of the last level whose boxes come within eps, by a synchronised descent, breadth first: only slices, whose
+    number is a root of that of the leaves, meet all others; surviving pairs of one level meet the children of both before the next."""
+    d = dims_of(x)
     pairs = None
     for depth, keys in enumerate(levels):
-        p, q = boxes(x, keys), boxes(y, keys)
+        p, q = sided(boxes(x, keys), "a"), sided(boxes(y, keys), "b")
+        # The box distance implies the test in dimension 0, which comes first and cheaply.
+        cond = (F.col("a_lo0") - F.col("b_hi0") <= eps) & (F.col("b_lo0") - F.col("a_hi0") <= eps) & boxes_near(d, eps, metric)
+        if same:
+            cond = cond & (F.struct(*[F.col(f"a_{k}") for k in keys]) <= F.struct(*[F.col(f"b_{k}") for k in keys]))
         if pairs is None:
-            near = near_boxes(p, q, d, eps, same, keys)
+            near = p.join(q, cond)
         else:
             up = levels[depth - 1]
-            p, q = sided(p, "a").join(pairs, [f"a_{k}" for k in up]), sided(q, "b")
-            cond = box_gap(d) <= eps * eps * d * (1 + 1e-12)
-            for i in range(d):
-                cond = cond & (F.col(f"a_lo{i}") - F.col(f"b_hi{i}") <= eps) & (F.col(f"b_lo{i}") - F.col(f"a_hi{i}") <= eps)
-            near = p.join(q, [f"b_{k}" for k in up]).where(cond)
-            if same:
-                near = near.where(F.struct(*[F.col(f"a_{k}") for k in keys]) <= F.struct(*[F.col(f"b_{k}") for k in keys]))
+            near = p.join(pairs, [f"a_{k}" for k in up]).join(q, [f"b_{k}" for k in up]).where(cond)
         pairs = near.select(*[f"{s}_{k}" for s in "ab" for k in keys])
+    return pairs
+
+
+def _descend(left, right, eps, on, metric, levels: list[list[str]], pack) -> DataFrame:
+    a, b, same = _both(left, right)
+    x = pack(a)
+    y = x if same else pack(b)
     keys = levels[-1]
+    pairs = leaf_pairs(x, y, eps, metric, levels, same)
     met = sided(x, "a").join(pairs, [f"a_{k}" for k in keys]).join(sided(y, "b"), [f"b_{k}" for k in keys]).where(_equal(on))
     if same:
         one = F.lit(True)
@@ -186,20 +189,26 @@ def _descend(left, right, eps, on, levels: list[list[str]], pack) -> DataFrame:
     return met
 
 
-def mbr_tree(left, right, eps, on=(), page_rows: int = PAGE_ROWS, **_):
-    """A packed tree of bounding boxes on each side: slices, and leaves inside them."""
-    return _descend(left, right, eps, on, [["slice"], ["slice", "tile"]], lambda f: packed(f, page_rows))
+def node_levels(d: int) -> list[list[str]]:
+    return [list(NODES[: k + 1]) for k in range(min(d, 3))]
+
+
+def mbr_tree(left, right, eps, on=(), metric: str = "l2", page_rows: int = PAGE_ROWS, **_):
+    """A packed tree of bounding boxes on each side: slices, tiles inside them, leaves inside those."""
+    return _descend(left, right, eps, on, metric, node_levels(dims_of(left)), lambda f: packed(f, page_rows))
 
 
-def bucket_index(left, right, eps, on=(), page_rows: int = PAGE_ROWS, bucket_rows: int = BUCKET_ROWS, **_):
-    """Large pages for reading, small buckets with boxes of their own inside them for comparing."""
+def bucketed(points: DataFrame, page_rows: int = PAGE_ROWS, bucket_rows: int = BUCKET_ROWS) -> DataFrame:
+    """packed() with small buckets inside each leaf, along dimension 3, or 0 where there are fewer."""
+    inner = "x3" if dims_of(points) > 3 else "x0"
+    each = max(1, -(-page_rows // bucket_rows))
+    return packed(points, page_rows).withColumn("bucket", F.ntile(each).over(Window.partitionBy(*NODES).orderBy(inner, "id")))
 
-    def pack(f):
-        inner = "x2" if dims_of(f) > 2 else "x0"
-        each = max(1, -(-page_rows // bucket_rows))
-        return packed(f, page_rows).withColumn("bucket", F.ntile(each).over(Window.partitionBy("slice", "tile").orderBy(inner, "id")))
 
-    return _descend(left, right, eps, on, [["slice", "tile"], ["slice", "tile", "bucket"]], pack)
+def bucket_index(left, right, eps, on=(), metric: str = "l2", page_rows: int = PAGE_ROWS, bucket_rows: int = BUCKET_ROWS, **_):
+    """Large pages for reading, found level by level, small buckets with boxes of their own inside them for comparing."""
+    levels = [*node_levels(dims_of(left)), [*NODES, "bucket"]]
+    return _descend(left, right, eps, on, metric, levels, lambda f: bucketed(f, page_rows, bucket_rows))
 
 
 def z_key(cells: list[Column], bits: int = 8) -> Column:

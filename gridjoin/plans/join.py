@@ -31,7 +31,7 @@ def _pairs(left: DataFrame, right: DataFrame | None, eps: float, strategy: str,
             left, right = take_dims(left, order), None if right is None else take_dims(right, order)
         if strategy == "auto":
             strategy = choose_strategy(p, q, eps)
-        if p.bytes <= SPREAD_BYTES:  # it will be joined with a broadcast: let all cores take part, however few files it comes from
+        if p.bytes <= SPREAD_BYTES and strategy != "ordered_units":  # it will be joined with a broadcast: let all cores take part, however few files it comes from
             cores = left.sparkSession.sparkContext.defaultParallelism
             left = left.repartition(2 * cores, "id")
         options = {**options, "prefix": options.get("prefix") if isinstance(options.get("prefix"), int) else prefix_length(p)}
@@ -40,7 +40,7 @@ def _pairs(left: DataFrame, right: DataFrame | None, eps: float, strategy: str,
             raise ValueError("equality columns need another strategy")
         return ordered_units(left, right, eps, metric=metric, **options)
     d = dims_of(left)
-    met = STRATEGIES[strategy](left, right, eps, on=tuple(on), **options)
+    met = STRATEGIES[strategy](left, right, eps, on=tuple(on), metric=metric, **options)
     if options.get("pivot"):
         met = met.where(F.abs(F.sqrt(sum(F.col(f"a_x{i}") ** 2 for i in range(d))) - F.sqrt(sum(F.col(f"b_x{i}") ** 2 for i in range(d)))) <= eps * (1 + 1e-12))
     met = met.where(within(d, eps, metric))

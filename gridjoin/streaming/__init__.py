@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from gridjoin.operators.distance import distance, within
 from gridjoin.operators.grid import with_cells
@@ -59,3 +63,34 @@ def windowed_counts(stream: DataFrame, eps: float, length: str, slide: str | Non
     celled = with_cells(stream.withWatermark(time_col, delay), eps)
     span = F.session_window(time_col, length) if session else F.window(time_col, length, slide)
     return celled.groupBy(span.alias("span"), "cell").agg(F.count("*").alias("n"))
+
+
+def remembered_neighbours(stream: DataFrame, eps: float, most: int = 1000) -> DataFrame:
+    """(id_a, id_b, dist): each arriving point with those that came before it and lie within eps, out of the last `most` points of each pair of
+    neighbouring stripes of dimension 0: a state that is bounded for each stripe, whatever arrives. `most` is the operator's window, counted in points.
+
+    Points are sent to their own stripe and to the one above; a pair meets in the higher stripe of its two points, so it is found once.
+    """
+    d = dims_of(stream)
+    xs = [f"x{i}" for i in range(d)]
+    celled = with_cells(stream, eps).select("id", *xs, "c0")
+    dealt = celled.withColumn("stripe", F.explode(F.array(F.col("c0"), F.col("c0") + 1)))
+    schema = "id_a bigint, id_b bigint, dist double"
+
+    def step(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        (stripe,) = key
+        held = [tuple(r) for r in state.get[0]] if state.exists else []
+        for frame in frames:
+            found = []
+            for row in frame[["id", "c0", *xs]].sort_values("id").itertuples(index=False, name=None):
+                for other in held:
+                    if max(row[1], other[1]) == stripe:
+                        gap = sum((p - q) ** 2 for p, q in zip(row[2:], other[2:]))
+                        if gap <= eps * eps:
+                            found.append((int(min(row[0], other[0])), int(max(row[0], other[0])), gap**0.5))
+                held = [*held, row][-most:]
+            yield pd.DataFrame(found, columns=["id_a", "id_b", "dist"])
+        state.update(([[int(r[0]), int(r[1]), *map(float, r[2:])] for r in held],))
+
+    points = f"array<struct<id: bigint, c0: bigint, {', '.join(f'{x}: double' for x in xs)}>>"
+    return dealt.groupBy("stripe").applyInPandasWithState(step, schema, f"held {points}", "append", GroupStateTimeout.NoTimeout)

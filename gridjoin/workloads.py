@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from gridjoin import functions, measures
@@ -135,15 +135,17 @@ def pts(name: str):
 
 def _register_joins() -> None:
     for name, eps in EPS.items():
-        if name != "emb2":
-            make, sql, d = SETS[name]
-            add(f"self_join_{name}", lambda s, sf, m=make, e=eps: rounded(similarity_self_join(m(s, sf), e)), "WITH " + pairs_sql(sql, d, eps) + PAIR_SELECT)
+        make, sql, d = SETS[name]
+        add(f"self_join_{name}", lambda s, sf, m=make, e=eps: rounded(similarity_self_join(m(s, sf), e)), "WITH " + pairs_sql(sql, d, eps) + PAIR_SELECT)
     emb8 = "WITH " + pairs_sql(_emb_sql(8), 8, 0.2) + PAIR_SELECT
     for strategy in ("ordered_units", "cell_probe", "interval", "stripes", "mbr_tree", "bucket_index", "level_files", "nested_loop"):
         options = {"unit_rows": 128} if strategy == "ordered_units" else {}
         add(f"join_{strategy}_emb8", lambda s, sf, k=strategy, o=options: rounded(similarity_self_join(pts("emb8")(s, sf), 0.2, strategy=k, **o)), emb8)
     add("join_pivot_emb8", lambda s, sf: rounded(similarity_self_join(pts("emb8")(s, sf), 0.2, strategy="cell_probe", pivot=True)), emb8)
-    add("join_selective_order_emb8", lambda s, sf: rounded(similarity_self_join(pts("emb8")(s, sf), 0.2, strategy="cell_probe", dim_order="selective")).select("id_a", "id_b"), "WITH " + pairs_sql(_emb_sql(8), 8, 0.2) + " SELECT id_a, id_b FROM pairs")
+    for order in ("selective", "spread"):
+        add(f"join_{order}_order_emb8", lambda s, sf, o=order: rounded(similarity_self_join(pts("emb8")(s, sf), 0.2, strategy="cell_probe", dim_order=o)).select("id_a", "id_b"), "WITH " + pairs_sql(_emb_sql(8), 8, 0.2) + " SELECT id_a, id_b FROM pairs")
+    for strategy in ("mbr_tree", "bucket_index"):
+        add(f"join_{strategy}_docs16", lambda s, sf, k=strategy: rounded(similarity_self_join(docs16(s, sf), 0.01, strategy=k)), "WITH " + pairs_sql(SETS["docs16"][1], 16, 0.01) + PAIR_SELECT)
     add("join_ordered_units_docs16", lambda s, sf: rounded(similarity_self_join(docs16(s, sf), 0.01, strategy="ordered_units", unit_rows=256)), "WITH " + pairs_sql(SETS["docs16"][1], 16, 0.01) + PAIR_SELECT)
     add("join_ordered_units_orders2", lambda s, sf: rounded(similarity_self_join(orders2(s, sf), 0.002, strategy="ordered_units")), "WITH " + pairs_sql(SETS["orders2"][1], 2, 0.002) + PAIR_SELECT)
 
@@ -219,7 +221,14 @@ def _register_order() -> None:
     add("unit_pairs_fixed", lambda s, sf: unit_pairs(units(s, sf), "fixed"), base + f" SELECT a.unit_no AS u, b.unit_no AS v FROM k a JOIN k b ON {reach} WHERE NOT {fixed}")
     add("unit_pairs_excluded", lambda s, sf: unit_pairs(units(s, sf), "box"), base + f" SELECT a.unit_no AS u, b.unit_no AS v FROM k a JOIN k b ON {reach} WHERE a.lo[1] - b.hi[1] < 2 AND b.lo[1] - a.hi[1] < 2 AND a.lo[2] - b.hi[2] < 2 AND b.lo[2] - a.hi[2] < 2")
     add("schedule_costs", lambda s, sf: measures.schedule_costs(orders2(s, sf), 0.05, UNIT))
-    add("reach_residency", lambda s, sf: measures.residency(orders2(s, sf), 0.05, UNIT))
+    wide = "WITH " + _units_sql(SETS["orders2"][1], 2, 0.05, UNIT)
+    low = "w AS (SELECT i.unit_no AS i, min(j.unit_no) AS low FROM k i JOIN k j ON j.unit_no <= i.unit_no AND i.first <= [j.last[1] + 1, j.last[2] + 1] GROUP BY i.unit_no)"
+    add("reach_residency", lambda s, sf: measures.residency(orders2(s, sf), 0.05, UNIT), wide + f", {low}, s AS (SELECT c0, count(*) AS n FROM g GROUP BY c0), t AS (SELECT a.c0, a.n + coalesce(b.n, 0) AS n FROM s a LEFT JOIN s b ON b.c0 = a.c0 - 1) SELECT (SELECT max(i - low + 1) FROM w)::INT AS max_units, (SELECT max(n) FROM (SELECT sum(k.n) AS n FROM w JOIN k ON unit_no BETWEEN low AND i GROUP BY i))::BIGINT AS max_reach_rows, (SELECT max(n) FROM t)::BIGINT AS two_stripe_rows")
+    # pinned batches alone have a closed form: each unit once, and for each batch of buffers less one the units before it that its first one reaches
+    add("schedule_pinned_costs", lambda s, sf: measures.schedule_costs(orders2(s, sf), 0.05, UNIT, policies=("pinned_batch", "all_pairs")), wide + f", {low}, b(policy, b) AS (SELECT * FROM (VALUES ('pinned_batch'), ('all_pairs')) x(p), (VALUES (4), (10), (15)) y(b)), v AS (SELECT policy, b, i, CASE policy WHEN 'all_pairs' THEN 0 ELSE low END AS low FROM w, b) SELECT policy, b::INT AS buffer_units, (count(*) + sum(CASE WHEN i % (b - 1) = 0 THEN i - low ELSE 0 END))::BIGINT AS loads, sum(i - low + 1)::BIGINT AS pairs FROM v GROUP BY ALL")
+    add("schedule_example", lambda s, sf: measures.schedule_example(s), "SELECT * FROM (VALUES (4, 'single_pass', 6::BIGINT, 24::BIGINT), (6, 'lru', 36::BIGINT, 36::BIGINT), (6, 'pinned_batch', 16::BIGINT, 36::BIGINT)) t(columns, policy, loads, pairs)")
+    add("schedule_zorder", lambda s, sf: measures.zorder_costs(orders2(s, sf), 0.05, UNIT))
+    add("bucket_box_bytes", lambda s, sf: measures.box_bytes(emb8(s, sf), 256))
 
     small = lambda s, sf: unit_catalog(assign_units(emb8(s, sf), eps, 8))
     base8 = "WITH " + _units_sql(sql8, 8, eps, 8)
@@ -246,7 +255,7 @@ def _register_order() -> None:
     add("coordinate_steps", lambda s, sf: measures.coordinate_steps(emb8(s, sf), eps), steps + " SELECT count(*) AS n_pairs, sum(n)::BIGINT AS steps_natural, sum(r)::BIGINT AS steps_ranked FROM z")
     rate = f"{cells}, u AS (SELECT i, [{', '.join(f'g{i}' for i in range(8))}][i + 1] AS g, [{', '.join(f't{i}' for i in range(8))}][i + 1] AS t FROM c, range(8) r(i))"
     add("neighbour_exclusion_rate", lambda s, sf: measures.exclusion_rates(emb8(s, sf), eps), rate + f" SELECT i::INT AS dim, least(g, 2)::INT AS gap, count(*) AS n_pairs, count(*) FILTER (WHERE t > {eps}::DOUBLE * {eps}::DOUBLE) AS n_excluded FROM u GROUP BY ALL")
-    add("nested_loop_costs", lambda s, sf: measures.baseline_costs(orders2(s, sf), UNIT))
+    add("nested_loop_costs", lambda s, sf: measures.baseline_costs(orders2(s, sf), UNIT), f"WITH t AS (SELECT count(*) AS n, (count(*) + {UNIT - 1}) // {UNIT} AS u FROM orders) SELECT b::INT AS buffer_units, u AS units, u + u * u // (2 * (b - 1)) AS loads, n * (n - 1) // 2 AS distances FROM t, (VALUES (4), (10), (15)) x(b)")
 
 
 def _recursive(pairs: str, more: str, d_cte: str = "") -> str:
@@ -276,7 +285,9 @@ def _register_mining() -> None:
     add("distance_outliers_docs16", lambda s, sf: density.distance_outliers(docs16(s, sf), e, 1), f"WITH {p16}, {_BOTH}, n AS (SELECT id_a AS id, count(*) AS n FROM both_ways GROUP BY 1) SELECT p.id, coalesce(n, 0) AS n_within FROM p LEFT JOIN n USING (id) WHERE coalesce(n, 0) <= 1")
     walk = "walk(id, r) AS (SELECT id, id FROM p UNION SELECT b.id_b, w.r FROM walk w JOIN both_ways b ON b.id_a = w.id)"
     add("single_link_emb8", lambda s, sf: hierarchy.single_link(pts("emb8")(s, sf), 0.2), _recursive(pairs_sql(_emb_sql(8), 8, 0.2), " SELECT id, min(r) AS component FROM walk GROUP BY id", walk))
-    add("spanning_forest_emb8", lambda s, sf: rounded(hierarchy.spanning_forest(pts("emb8")(s, sf), 0.2)))
+    # an edge is in the least forest unless its ends hang together by lesser edges
+    lesser = "lesser(a, b, here) AS (SELECT id_a, id_b, id_a FROM pairs UNION SELECT w.a, w.b, o.id_b FROM lesser w JOIN pairs e ON e.id_a = w.a AND e.id_b = w.b JOIN both_ways o ON o.id_a = w.here WHERE (o.d, least(o.id_a, o.id_b), greatest(o.id_a, o.id_b)) < (e.d, e.id_a, e.id_b))"
+    add("spanning_forest_emb8", lambda s, sf: rounded(hierarchy.spanning_forest(pts("emb8")(s, sf), 0.2)), _recursive(p8, " SELECT id_a, id_b, round(d, 6) AS dist FROM pairs WHERE NOT EXISTS (SELECT 1 FROM lesser WHERE a = id_a AND b = id_b AND here = id_b)", lesser))
     nn = "nn AS (SELECT id_a AS id, arg_min(id_b, (d, id_b)) AS nn_id, min(d) AS dist FROM both_ways GROUP BY id_a), g AS (SELECT id AS a, nn_id AS b FROM nn UNION SELECT nn_id, id FROM nn), walk(id, r) AS (SELECT id, id FROM p UNION SELECT g.b, w.r FROM walk w JOIN g ON g.a = w.id), c AS (SELECT id, min(r) AS cluster_id FROM walk GROUP BY id)"
     add("nearest_neighbour_chain_emb8", lambda s, sf: neighbours.nearest_neighbour_chain(pts("emb8")(s, sf), 0.2).select("id", "nn_id", F.round("dist", 6).alias("dist"), "cluster_id"), _recursive(p8, " SELECT p.id, nn_id, round(dist, 6) AS dist, cluster_id FROM p LEFT JOIN nn USING (id) JOIN c USING (id)", nn))
     add("reachability_docs16", lambda s, sf: hierarchy.reachability_plot(docs16(s, sf), 0.005, 3))
@@ -296,6 +307,7 @@ def _register_mining() -> None:
     add("k_distance_emb8", lambda s, sf: neighbours.k_distance_profile(pts("emb8")(s, sf), 4, 0.2).select("id", F.round("k_dist", 6).alias("k_dist")), all8.format("") + " SELECT query_id AS id, round(d, 6) AS k_dist FROM r WHERE rank = 4")
     add("knn_emb8", lambda s, sf: neighbours.knn(pts("emb8")(s, sf), pts("emb8")(s, sf).where("id % 20 = 0"), 5).select("query_id", "id", "rank", F.round("dist", 6).alias("dist")), all8.format("WHERE a.id % 20 = 0") + " SELECT query_id, id, rank, round(d, 6) AS dist FROM r WHERE rank <= 5")
     s16 = _sum_sql(16)
+    add("range_scan_docs16", lambda s, sf: neighbours.range_query(docs16(s, sf), docs16(s, sf).where("id % 20 = 0"), e, "scan").select("query_id", "id", F.round("dist", 6).alias("dist")), f"WITH p AS ({docs}) SELECT a.id AS query_id, b.id, round(sqrt({s16}), 6) AS dist FROM p a JOIN p b ON a.id % 20 = 0 AND {s16} <= {e}::DOUBLE * {e}::DOUBLE")
     add("range_query_docs16", lambda s, sf: neighbours.range_query(docs16(s, sf), docs16(s, sf).where("id % 20 = 0"), e).select("query_id", "id", F.round("dist", 6).alias("dist")), f"WITH p AS ({docs}) SELECT a.id AS query_id, b.id, round(sqrt({s16}), 6) AS dist FROM p a JOIN p b ON a.id % 20 = 0 AND {s16} <= {e}::DOUBLE * {e}::DOUBLE")
 
 
@@ -306,6 +318,11 @@ def _register_sweeps() -> None:
     add("eps_sweep_cube8", lambda s, sf: measures.eps_sweep(cube8(s, sf), sweep), "WITH " + pairs_sql(CUBE_SQL, 8, 0.25) + " SELECT e AS eps, (SELECT count(*) FROM pairs WHERE d <= e) AS pairs FROM (VALUES " + ", ".join(f"({e}::DOUBLE)" for e in sweep) + ") t(e)")
     add("size_sweep_emb8", lambda s, sf: measures.size_sweep(emb8(s, sf), 0.2), "WITH " + pairs_sql(_emb_sql(8), 8, 0.2) + ", t AS (SELECT count(*) AS n FROM p), r AS (SELECT id, row_number() OVER (ORDER BY id) AS k FROM p), q AS (SELECT greatest(a.k, b.k) AS k FROM pairs JOIN r a ON a.id = id_a JOIN r b ON b.id = id_b) SELECT i::INT AS quarter, (n * i) // 4 AS n, (SELECT count(*) FROM q WHERE q.k <= (n * i) // 4) AS pairs FROM t, range(1, 5) s(i)")
     add("run_join_counters_emb8", lambda s, sf: measures.run_join_counters(emb8(s, sf), 0.15))
+    methods = ("ordered_units", "cell_probe", "mbr_tree", "bucket_index", "nested_loop")
+    for name, sizes in (("emb8", (0.15, 0.2)), ("docs16", (0.005, 0.01))):
+        make, sql, d = SETS[name]
+        told = ", ".join(f"('{m}')" for m in methods), ", ".join(f"({e}::DOUBLE)" for e in sizes)
+        add(f"method_sweep_{name}", lambda s, sf, m=make, e=sizes: measures.method_sweep(m(s, sf), e, methods, {"ordered_units": {"unit_rows": 256}}), "WITH " + pairs_sql(sql, d, max(sizes)) + f" SELECT strategy, eps, (SELECT count(*) FROM pairs WHERE d <= eps) AS pairs FROM (VALUES {told[0]}) m(strategy), (VALUES {told[1]}) e(eps)")
     pairs8 = "WITH " + pairs_sql(_emb_sql(8), 8, 0.2)
     lab = ", l AS (SELECT vec_id AS id, label FROM embeddings)"
 
@@ -316,6 +333,25 @@ def _register_sweeps() -> None:
 
     add("op_agg_rollup_label_pairs", rollup, pairs8 + lab + " SELECT a.label AS label_a, b.label AS label_b, count(*) AS n_pairs FROM pairs JOIN l a ON a.id = id_a JOIN l b ON b.id = id_b GROUP BY ROLLUP (a.label, b.label)")
 
+    def labelled(s, sf):
+        t = load_table(s, sf, "embeddings").select("vec_id", "label")
+        a, b = t.select(F.col("vec_id").alias("id_a"), F.col("label").alias("label_a")), t.select(F.col("vec_id").alias("id_b"), F.col("label").alias("label_b"))
+        return similarity_self_join(emb8(s, sf), 0.2).join(a, "id_a").join(b, "id_b")
+
+    joined = " FROM pairs JOIN l a ON a.id = id_a JOIN l b ON b.id = id_b "
+    add("op_agg_cube_label_pairs", lambda s, sf: labelled(s, sf).cube("label_a", "label_b").agg(F.count("*").alias("n_pairs")), pairs8 + lab + f" SELECT a.label AS label_a, b.label AS label_b, count(*) AS n_pairs{joined}GROUP BY CUBE (a.label, b.label)")
+
+    def grouping_sets(s, sf):
+        labelled(s, sf).createOrReplaceTempView("gridjoin_labelled")
+        return s.sql("SELECT label_a, label_b, count(*) AS n_pairs FROM gridjoin_labelled GROUP BY GROUPING SETS ((label_a), (label_b))")
+
+    add("op_agg_grouping_sets_label_pairs", grouping_sets, pairs8 + lab + f" SELECT a.label AS label_a, b.label AS label_b, count(*) AS n_pairs{joined}GROUP BY GROUPING SETS ((a.label), (b.label))")
+    add("op_agg_pivot_label_pairs", lambda s, sf: labelled(s, sf).groupBy("label_a").pivot("label_b", [0, 1, 2]).agg(F.count(F.lit(1))).select("label_a", *[F.coalesce(F.col(str(k)), F.lit(0)).alias(f"with_{k}") for k in range(3)]), pairs8 + lab + " SELECT a.label AS label_a, " + ", ".join(f"count(*) FILTER (WHERE b.label = {k}) AS with_{k}" for k in range(3)) + f"{joined}GROUP BY a.label")
+    by_user = lambda: Window.partitionBy("user_id").orderBy(F.unix_micros(F.col("ts").cast("timestamp"))).rangeBetween(-3_600_000_000, 0)
+    add("op_window_range_events", lambda s, sf: load_table(s, sf, "events").select("event_id", F.count("*").over(by_user()).alias("n_hour")), "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND CURRENT ROW) AS n_hour FROM events")
+    last3 = lambda: Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(-2, 0)
+    add("op_window_rows_events", lambda s, sf: load_table(s, sf, "events").select("event_id", F.max("value").over(last3()).alias("top3")), "SELECT event_id, max(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW) AS top3 FROM events")
+
     def excepted(s, sf):
         ids = ["id_a", "id_b"]
         found = [similarity_self_join(emb8(s, sf), 0.2, strategy=k).select(*ids) for k in ("cell_probe", "interval")]

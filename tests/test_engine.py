@@ -228,3 +228,90 @@ def test_connect_raises_rather_than_stops_early(spark):
             for z in groups[y]:
                 groups[z] = groups[x]
     assert all(least.get(k, k) == min(groups[k]) for k in range(400))
+
+
+def test_stateful_stream_finds_all_pairs(spark, tmp_path):
+    points = sources.uniform_points(spark, 200, 2)
+    want = ids(similarity_self_join(points, 0.08))
+    for k in range(3):
+        points.where(f"id % 3 = {k}").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    stream = spark.readStream.schema(points.schema).option("maxFilesPerTrigger", 1).parquet(f"{tmp_path}/in")
+    found = streaming.remembered_neighbours(stream, 0.08)
+    found.writeStream.format("memory").queryName("remembered").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start().awaitTermination()
+    assert ids(spark.table("remembered")) == want and want
+    timed = stream.withColumn("ts", F.timestamp_seconds(F.col("id")))
+    joined = streaming.join_stream_stream(timed, timed, 0.08, 60, delay="1000 seconds")
+    joined.writeStream.format("memory").queryName("timed60").option("checkpointLocation", f"{tmp_path}/c2").trigger(availableNow=True).start().awaitTermination()
+    assert sorted(p for p in ids(spark.table("timed60")) if p[0] < p[1]) == [p for p in want if p[1] - p[0] <= 60]
+
+
+def test_full_cells_are_cut_and_groups_bounded(spark, monkeypatch):
+    """A third of all points in one cell fills several ranges; small groups of units give the same pairs, for copies too."""
+    from gridjoin.operators import order, ordered_units
+
+    rng = np.random.default_rng(8)
+    x = np.concatenate([rng.uniform(0, 1, (400, 3)), np.full((200, 3), 0.55) + rng.uniform(0, 0.001, (200, 3)), np.full((20, 3), 0.31)]).tolist()
+    points = frame(spark, enumerate(x), 3)
+    cuts = order.point_cuts(with_cells(points, 0.1), 16)
+    assert len(cuts) == 15
+    sizes = [r["count"] for r in order.sort_by_cell(points, 0.1, 16).groupBy("range_no").count().collect()]
+    assert max(sizes) < 2 * len(x) / 16
+    monkeypatch.setattr(ordered_units, "PROBE_UNITS", 2)
+    assert ids(similarity_self_join(points, 0.1, strategy="ordered_units", unit_rows=10, leaf_capacity=4)) == brute(x, 0.1)
+    for metric in ("l1", "linf"):
+        want = ids(similarity_self_join(points, 0.1, strategy="nested_loop", metric=metric))
+        for strategy in ("mbr_tree", "bucket_index", "ordered_units"):
+            options = {"unit_rows": 20} if strategy == "ordered_units" else {"page_rows": 16}
+            assert ids(similarity_self_join(points, 0.1, strategy=strategy, metric=metric, **options)) == want
+
+
+def test_unit_boxes_join_equals_all_pairs(spark):
+    from gridjoin.operators.order import assign_units, unit_catalog, unit_pairs
+
+    points = sources.uniform_points(spark, 600, 4)
+    a = unit_catalog(assign_units(points, 0.15, 20))
+    b = unit_catalog(assign_units(sources.uniform_points(spark, 300, 4, seed=9), 0.15, 20))
+    near = lambda p, q: all(x - y < 2 and z - w < 2 for x, y, z, w in zip(p.lo, q.hi, q.lo, p.hi))
+    reach = lambda p, q: list(q.first) <= [c + 1 for c in p.last]
+    rows, others = a.collect(), b.collect()
+    assert sorted(map(tuple, unit_pairs(a, "box").collect())) == sorted((p.unit_no, q.unit_no) for p in rows for q in rows if p.unit_no <= q.unit_no and near(p, q) and reach(p, q))
+    assert sorted(map(tuple, unit_pairs(a, "box", b).collect())) == sorted((p.unit_no, q.unit_no) for p in rows for q in others if near(p, q) and reach(p, q) and reach(q, p))
+
+
+def test_reachability_of_copies(spark):
+    """Copies are reached one after the other at their core distance; as by expanding all pairs of points."""
+    rng = np.random.default_rng(5)
+    x = np.round(rng.uniform(0, 1, (60, 2)), 1).tolist() + [[0.5, 0.5]] * 30
+    points = frame(spark, enumerate(x))
+    got = sorted((r.component, r.pos, r.id, r.core_dist, r.reach_dist) for r in hierarchy.reachability_plot(points, 0.15, 4).collect())
+    dist = np.sqrt(((np.array(x)[:, None] - np.array(x)[None]) ** 2).sum(axis=2))
+    pairs = [(i, j) for i in range(90) for j in range(90) if i != j and dist[i, j] <= 0.15]
+    group = list(range(90))
+    for _ in range(90):
+        for i, j in pairs:
+            group[i] = min(group[i], group[j])
+    want = []
+    for c in sorted(set(group)):
+        own = [i for i in range(90) if group[i] == c]
+        some = [(i, j) for i, j in pairs if group[i] == c]
+        a, b = np.array([p for p, _ in some], int), np.array([q for _, q in some], int)
+        want += [(c, *r) for r in hierarchy.expand({i: [i] for i in own}, a, b, dist[a, b] if len(a) else np.empty(0), 4)]
+    assert [r[:3] for r in got] == [r[:3] for r in want]
+    assert np.allclose([r[3] or 0 for r in got], [r[3] or 0 for r in want]) and np.allclose([r[4] or 0 for r in got], [r[4] or 0 for r in want])
+
+
+def test_refusals(spark):
+    far = frame(spark, [(0, (0, 0)), (1, (1e9, 0))])
+    with pytest.raises(RuntimeError):
+        neighbours.k_distance_profile(far, 1, 1e-3, rounds=2)
+    assert neighbours.k_distance_profile(far, 2, 1.0).where("k_dist is not null").count() == 0
+
+
+def test_counters_of_units_sum_to_all_pairs(spark):
+    from gridjoin import measures
+
+    points = workloads.SETS["emb8"][0](spark, DATA)
+    rows = {(r.leaf_capacity, r.exclusion): r for r in measures.run_join_counters(points, 0.15).collect()}
+    assert rows[8, "fixed"].pairs == 50 and (rows[8, "fixed"].visited, rows[8, "fixed"].distances) == (2522, 91962)
+    cut = {(r.leaf_capacity, r.exclusion): r for r in measures.run_join_counters(points, 0.15, unit_rows=64).collect()}
+    assert {r.pairs for r in cut.values()} == {50}
