@@ -29,6 +29,7 @@ def slices(it: Iterable[pa.RecordBatch], rows: int = 1000) -> Iterator[pa.Record
     for batch in it:
         for at in range(0, batch.num_rows, rows):
             yield batch.slice(at, rows)
+        pa.default_memory_pool().release_unused()
 
 
 def batches(rows: Iterable[tuple], schema: pa.Schema, size: int = 20_000) -> Iterator[pa.RecordBatch]:

@@ -47,3 +47,29 @@ def test_pipeline_equals_brute_force_of_its_stages(spark):
     assert [n for n, _ in corpus_pipeline.STAGES] == ["quality_rules", "simhash_near_dedup", "suffix_array_dedup", "best_fit_packing"]
     df = spark.read.parquet(f"{SMALL}/documents.parquet")
     assert all(stage(spark, df, SMALL).columns == df.columns for _, stage in corpus_pipeline.STAGES[:-1])
+
+
+def test_stages_take_odd_and_empty_tables(spark):
+    """Nulls in any column, empty and long texts, ties, repeated rows and clashing names: every stage gives a result, all but the last in the columns of its input."""
+    import corpus_pipeline
+
+    words = [f"w{k}" for k in range(400)]
+    prose = "\n".join(" ".join(words[k : k + 20]) for k in range(0, 400, 20))
+    rows = [(1, prose, "en", "a", 1, 5, "x"), (1, prose, "en", "a", 1, 5, "x"), (2, prose.replace("w7 ", "z "), None, None, None, None, None), (None, prose, "en", "a", 2, 1, "y"), (3, None, "en", "a", 0, 1, "y"), (4, "", "en", None, 0, 1, ""), (5, " \n\t", "en", "b", 0, 1, ""), (6, " ".join(f"long{k % 9000}" for k in range(30_000)), "en", "b", 0, 1, ""), (7, "one two", "en", "b", 0, 1, "")]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint, spans int, key string")
+    kept = {}
+    for name, stage in corpus_pipeline.STAGES:
+        for table in (df, df.limit(0)):
+            out = stage(spark, table, SMALL)
+            found = out.collect()
+            if name != "best_fit_packing":
+                assert out.columns == df.columns
+            assert found or table is not df
+            if table is df:
+                kept[name] = found
+            else:
+                assert not found
+    assert sorted(r.doc_id or 0 for r in kept["quality_rules"]) == [0, 1, 1, 2, 6]
+    assert sorted(r.doc_id or 0 for r in kept["simhash_near_dedup"]) == [0, 1, 3, 6, 7]
+    assert len(kept["suffix_array_dedup"]) == len(rows) and {r.text for r in kept["suffix_array_dedup"] if r.doc_id == 3} == {None}
+    assert len({(r.doc_id, r.piece, r.sequence_id, r.offset) for r in kept["best_fit_packing"]}) == len(kept["best_fit_packing"])
