@@ -55,7 +55,7 @@ def test_stages_take_odd_and_empty_tables(spark):
 
     words = [f"w{k}" for k in range(400)]
     prose = "\n".join(" ".join(words[k : k + 20]) for k in range(0, 400, 20))
-    rows = [(1, prose, "en", "a", 1, 5, "x"), (1, prose, "en", "a", 1, 5, "x"), (2, prose.replace("w7 ", "z "), None, None, None, None, None), (None, prose, "en", "a", 2, 1, "y"), (3, None, "en", "a", 0, 1, "y"), (4, "", "en", None, 0, 1, ""), (5, " \n\t", "en", "b", 0, 1, ""), (6, " ".join(f"long{k % 9000}" for k in range(30_000)), "en", "b", 0, 1, ""), (7, "one two", "en", "b", 0, 1, "")]
+    rows = [(1, prose, "en", "a", 1, 5, "x"), (1, prose, "en", "a", 1, 5, "x"), (2, prose.replace("w7 ", "z "), None, None, None, None, None), (None, prose, "en", "a", 2, 1, "y"), (3, None, "en", "a", 0, 1, "y"), (4, "", "en", None, 0, 1, ""), (5, " \n\t", "en", "b", 0, 1, ""), (6, " ".join(f"long{k}" for k in range(30_000)), "en", "b", 0, 1, ""), (7, "one two", "en", "b", 0, 1, "")]
     df = spark.createDataFrame(rows, "doc_id bigint, text string, lang string, source string, n_chars bigint, spans int, key string")
     kept = {}
     for name, stage in corpus_pipeline.STAGES:
