@@ -21,6 +21,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import AtomicType
 
 from gridjoin.llm.common import slices, text_bytes
 from gridjoin.llm.simhash import majority, ring_holds, ring_near
@@ -97,7 +98,7 @@ def _digest(grams: np.ndarray) -> int:
 def _sketches(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     for batch in slices(it):
         sets = [shingles(t) for t in text_bytes(batch)]
-        yield pa.RecordBatch.from_arrays([batch.column("h"), pa.array(map(_digest, sets), pa.int64()), pa.array([bands(s) for s in sets], pa.list_(pa.int64()))], ["h", "s", "bands"])
+        yield pa.RecordBatch.from_arrays([batch.column("h"), batch.column("d"), pa.array(map(_digest, sets), pa.int64()), pa.array([bands(s) for s in sets], pa.list_(pa.int64()))], ["h", "d", "s", "bands"])
 
 
 def _sets(it: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -179,15 +180,17 @@ def hash_of(text_col: str):
 def text_groups(df: DataFrame, text_col: str = "text") -> DataFrame:
     """(h, near): for each text of df, by its hash, a number that it shares with the texts it reaches by links of similarity SIMILARITY. Equal
     texts are one; null texts and texts without words are empty and equal; an empty table gives an empty result."""
-    texts = df.select(hash_of(text_col).alias("h"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
-    sketches = settle(texts.mapInArrow(_sketches, "h bigint, s bigint, bands array<bigint>"), "sketches")
+    # d: a hash of the row's other plain columns, so that one row, or a few equal ones, of a group of copies is asked for its text, and the others spread out.
+    plain = [F.col(f"`{f.name}`") for f in df.schema if f.name != text_col and isinstance(f.dataType, AtomicType)]
+    texts = df.select(hash_of(text_col).alias("h"), F.xxhash64(F.lit(0), *plain).alias("d"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    sketches = settle(texts.mapInArrow(_sketches, "h bigint, d bigint, s bigint, bands array<bigint>"), "sketches")
     once = sketches.dropDuplicates(["s"])
-    members = once.select("h", "s", F.explode("bands").alias("key"))
+    members = once.select("h", "d", "s", F.explode("bands").alias("key"))
     shared = members.groupBy("key").agg(F.count("*").alias("n"), F.min("s").alias("t")).where("n > 1")
-    left = settle(members.join(shared, "key").select("h", "s", "key", "t", "n"), "shared")
+    left = settle(members.join(shared, "key").select("h", "d", "s", "key", "t", "n"), "shared")
     blocks = connect(left.select("s", "t"), "s", "t").select(F.col("id").alias("s"), F.col("component").alias("block"))
-    own = left.select("h").distinct()
-    sets = settle(texts.join(own, "h", "left_semi").mapInArrow(_sets, "s bigint, n bigint, fp array<bigint>, grams binary").dropDuplicates(["s"]).join(blocks, "s"), "sets")
+    own = left.select("h", "d").distinct()
+    sets = settle(texts.join(own, ["h", "d"], "left_semi").mapInArrow(_sets, "s bigint, n bigint, fp array<bigint>, grams binary").dropDuplicates(["s"]).join(blocks, "s"), "sets")
     sizes = sets.groupBy("block").agg(((F.count("*") <= BLOCK_TEXTS) & (F.sum("n") <= BLOCK_SHINGLES)).alias("small"))
     sizes = settle(sizes, "blocks")
     small = sets.join(sizes.where("small").select("block"), "block").select("block", "s", "fp", "grams")
